@@ -123,6 +123,8 @@ def fit_rules(docs: DataFrame, labels: DataFrame, *, sample: int = 8000, trees:
     for r in found:
         fired.setdefault(np.packbits(_fires(r, x)).tobytes(), r)
     rules = list(fired.values())
+    if not rules:
+        return RuleEnsemble([], [], prior)
     w, b = lasso_logistic(np.column_stack([_fires(r, x) for r in rules]).astype(float), y, penalty)
     used = np.flatnonzero(np.abs(w) > 1e-3)
     return RuleEnsemble([rules[i] for i in used], [float(w[i]) for i in used], float(b))
