@@ -15,7 +15,8 @@ def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int | None
     reader = spark.readStream.schema(spark.read.parquet(path).schema)
     if files_per_trigger:
         reader = reader.option("maxFilesPerTrigger", files_per_trigger)
-    return reader.parquet(path).withColumn("at", F.col("ts").cast("timestamp"))
+    # as a glob, for a file stream takes a plain path to be a folder
+    return reader.parquet(f"{sf_dir}/[e]vents.parquet").withColumn("at", F.col("ts").cast("timestamp"))
 
 
 def run_available(stream: DataFrame, mode: str = "append", name: str = "stream", checkpoint: str | None = None, path: str | None = None) -> DataFrame:
