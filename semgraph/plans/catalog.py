@@ -198,7 +198,7 @@ _add("match_first", _match_first)
 _add("match_best", lambda spark, sf: layered.extract_best(_layers(spark, sf))[0].select("pos", "src", "dst"))
 
 
-def _find(profile: str, shape: str, walk: str, edges: int = 6, length: int = 24):
+def _find(profile: str, shape: str, walk: str, edges: int = 6, length: int = 12):
     def run(spark, sf):
         g = typed_graph(spark, sf, profile)
         target = walks.cut_target(g, edges=edges, shape=shape)
