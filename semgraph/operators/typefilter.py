@@ -28,7 +28,7 @@ def typed_edges(g: SemanticGraph, target: DataFrame, *, method: str = "auto", un
     """
     quads = (both_ways(target) if undirected else target.select(*TYPES)).distinct()
     if method == "auto":
-        method = "isin" if "quad" in g.arcs.columns and quads.count() <= LITERALS else "broadcast"
+        method = "isin" if "quad" in g.arcs.columns and quads.count() <= LITERALS and quads.filter("t_fwd is null").isEmpty() else "broadcast"
     if method == "isin":
         from semgraph.model import quad_code
 
