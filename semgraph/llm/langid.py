@@ -129,3 +129,21 @@ def identify(docs: DataFrame, profiles: Profiles, *, text: str = "text", doc_id:
 
     out = narrow(docs, text, doc_id).mapInArrow(run, "doc_id long, lang_pred string, score double")
     return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
+
+
+def keep_identified(docs: DataFrame, profiles: Profiles, *, text: str = "text") -> DataFrame:
+    """The rows of docs, all columns as they are, whose language is not `und`.
+
+    Each row is judged where it is read, so no text is shuffled and the plan is the same at every size.
+    Repeated rows and null ids are judged each; an empty table gives an empty one.
+    """
+    spread = docs.sparkSession.sparkContext.broadcast(profiles)  # as in identify: bounded
+    at = docs.columns.index(text)
+
+    def run(batches):
+        for batch in batches:
+            texts = pa.RecordBatch.from_arrays([batch.column(at)], ["text"])
+            known = [spread.value.predict(t)[0] != UNKNOWN for (t,) in doc_rows([texts])]
+            yield batch.filter(pa.array(known, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -31,6 +31,8 @@ def test_operators_take_odd_and_empty_tables(spark, docs):
     assert found == ({(3, 1), (None, 3), (5, 3)} if n else set())
     got = langid.identify(docs, langid.fit_profiles(docs)).collect()
     assert len(got) == n and all(r["lang_pred"] == "und" for r in got if r["doc_id"] in (1, 2, 4))
+    kept = langid.keep_identified(docs, langid.fit_profiles(docs))
+    assert kept.columns == docs.columns and sorted(r["doc_id"] or 0 for r in kept.collect()) == sorted(r["doc_id"] or 0 for r in got if r["lang_pred"] != "und")
     labels = spark.createDataFrame([(1, 0), (3, 1), (5, None), (None, 1)], "doc_id long, quality int")
     assert quality.score_quality(docs, quality.fit_rules(docs, labels)).filter("score between 0 and 1").count() == n
     assert secrets.secret_report(secrets.scan_secrets(docs, secrets.train(secrets.labelled_samples(docs)), keep=True)).count() == n
