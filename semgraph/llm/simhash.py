@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 
 from semgraph.components.star import label_star_contraction
 from semgraph.llm.common import doc_rows, narrow
+from semgraph.operators.hotjoin import join_unique
 from semgraph.session import stage_table
 
 SEED = 42
@@ -167,10 +168,11 @@ def near_duplicates(docs: DataFrame, *, shingle: int = 3, words: int = 1, radius
     names = [f"f{i}" for i in range(words)]
     prints = stage_table(fingerprints(docs, shingle=shingle, words=words, text=text, doc_id=doc_id), "fingerprints")
     name = F.col("f0") if words == 1 else F.xxhash64(*names)
-    nodes = stage_table(prints.groupBy(*names).agg(F.min("doc_id").alias("least")).withColumn("node", name), "nodes")
+    nodes = stage_table(prints.groupBy(*names).agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("copies")).withColumn("node", name), "nodes")
     links = close_links(nodes, words=words, radius=radius, blocks=blocks, choose=choose)
     labels = label_star_contraction(links).labels
-    of = nodes.join(labels, nodes["node"] == labels["vid"], "left").select(*names, "node", "least", F.coalesce("component", "node").alias("root"))
-    least = of.groupBy("root").agg(F.min("least").alias("component_id"))
-    classes = of.join(least, "root").select(*names, "component_id")
-    return prints.join(classes, names).select("doc_id", *names, "component_id")
+    of = stage_table(nodes.join(labels, nodes["node"] == labels["vid"], "left").select(*names, "copies", "least", F.coalesce("component", "node").alias("root")), "roots")
+    least = stage_table(of.groupBy("root").agg(F.min("least").alias("component_id"), F.count(F.lit(1)).alias("members")), "least")
+    # one component may hold much of the nodes, one fingerprint much of the documents
+    classes = stage_table(join_unique(of, least, ["root"], "members").select(*names, "copies", "component_id"), "classes")
+    return join_unique(prints, classes, names, "copies").select("doc_id", *names, "component_id")
