@@ -4,7 +4,8 @@ A window is as many words as an item. Its fingerprint is looked up in tables of
 blocks, each item entered under every block value within radius // blocks bits: any item within the radius
 shares an entry. Candidates are verified by the similarity of shingle multisets, sum of minima over sum of
 maxima. A window can only reach the threshold if enough of its shingles occur in the benchmark at all, so
-fingerprints are made for those windows alone; that condition is necessary and loses nothing.
+fingerprints are made for those windows alone; that condition is necessary and loses nothing. A document shorter
+than an item is one window, held against all items of that length without a fingerprint.
 """
 
 from __future__ import annotations
@@ -85,6 +86,9 @@ class Benchmark:
             self.grams[width] = np.unique(np.concatenate(own))
         prints = [window_prints(g := shingles(w, min(k, len(w))), len(g), np.array([0]))[0] for _, w in parts]
         self.index = BlockIndex(np.array(prints, np.uint64), radius)
+        self.of_size: dict[int, list[int]] = {}
+        for item, size in enumerate(self.sizes):
+            self.of_size.setdefault(size, []).append(item)
 
     @staticmethod
     def rolled(ids: np.ndarray, width: int) -> np.ndarray:
@@ -113,11 +117,20 @@ class Benchmark:
             hits = np.cumsum(hit)
             if not hits[-1]:
                 continue
-            best: dict[int, tuple[float, int]] = {}
+            best: dict[int, tuple[float, int, int]] = {}
             gram_text = None
             for size in sorted({s for s in self.sizes if min(self.k, s) == width}):
                 m = size - width + 1
                 if n < m:
+                    # the whole document is the window
+                    if n < self.threshold * m - 1e-9 or hits[-1] < self.threshold / (1 + self.threshold) * (n + m) - 1e-9:
+                        continue
+                    bag = Counter(shingles(words, width))
+                    for item in self.of_size[size]:
+                        common = sum((bag & self.bags[item]).values())
+                        similarity = common / (n + m - common)
+                        if similarity >= self.threshold:
+                            best[item] = (similarity, 0, len(words))
                     continue
                 need = 2 * self.threshold / (1 + self.threshold) * m
                 starts = np.flatnonzero(hits[m:] - hits[:-m] >= need - 1e-9)
@@ -134,10 +147,10 @@ class Benchmark:
                     bag = Counter(gram_text[at : at + m])
                     common = sum((bag & self.bags[item]).values())
                     similarity = common / (2 * m - common)
-                    if similarity >= self.threshold and similarity > best.get(item, (0.0, 0))[0]:
-                        best[item] = (similarity, at)
-            for item, (similarity, at) in best.items():
-                yield self.ids[item], similarity, at, self.sizes[item]
+                    if similarity >= self.threshold and similarity > best.get(item, (0.0,))[0]:
+                        best[item] = (similarity, at, size)
+            for item, (similarity, at, n_words) in best.items():
+                yield self.ids[item], similarity, at, n_words
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 15, block_items: int = 4096, text: str = "text", doc_id: str = "doc_id", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
