@@ -12,11 +12,13 @@ from __future__ import annotations
 
 import re
 from collections import Counter
+from collections.abc import Iterator
 from itertools import combinations, repeat
 
 import numpy as np
 import pyarrow as pa
 import xxhash
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -153,6 +155,17 @@ class Benchmark:
                 yield self.ids[item], similarity, at, n_words
 
 
+def _spread(docs: DataFrame, benchmark: DataFrame, shingle: int, threshold: float, radius: int, block_items: int, item_text: str, item_id: str) -> Iterator[Broadcast]:
+    """The items, broadcast in blocks of at most block_items."""
+    spark = docs.sparkSession
+    items = benchmark.select(benchmark[item_id].cast("long").alias("item_id"), benchmark[item_text].cast("string").alias("body")).filter("item_id is not null and body is not null").distinct()
+    n = items.count()
+    parts = max(1, -(-n // (block_items * 3 // 4)))
+    for part in range(parts):
+        rows = [tuple(r) for r in items.filter(F.pmod(F.xxhash64("item_id", "body"), F.lit(parts)) == part).collect()]
+        yield spark.sparkContext.broadcast(Benchmark(sorted(rows), shingle, threshold, radius))
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 15, block_items: int = 4096, text: str = "text", doc_id: str = "doc_id", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
     """doc_id, item_id, similarity, start_word, n_words: the best window of each pair at or over the threshold.
 
@@ -161,14 +174,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, thr
     nothing. Repeated rows give a row each. The items are sent out in blocks of at most block_items, each a
     pass over the documents, so what is broadcast is bounded whatever the size of the benchmark.
     """
-    spark = docs.sparkSession
-    items = benchmark.select(benchmark[item_id].cast("long").alias("item_id"), benchmark[item_text].cast("string").alias("body")).filter("item_id is not null and body is not null").distinct()
-    n = items.count()
-    parts = max(1, -(-n // (block_items * 3 // 4)))
     out = None
-    for part in range(parts):
-        rows = [tuple(r) for r in items.filter(F.pmod(F.xxhash64("item_id", "body"), F.lit(parts)) == part).collect()]
-        spread = spark.sparkContext.broadcast(Benchmark(sorted(rows), shingle, threshold, radius))
+    for spread in _spread(docs, benchmark, shingle, threshold, radius, block_items, item_text, item_id):
 
         def run(batches, spread=spread):
             for batch in batches:
@@ -180,3 +187,21 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, thr
         found = narrow(docs, text, doc_id).mapInArrow(run, "doc_id long, item_id long, similarity double, start_word long, n_words long")
         out = found if out is None else out.union(found)
     return out
+
+
+def keep_clean(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 15, block_items: int = 4096, text: str = "text", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
+    """The rows of docs, all columns as they are, that `contaminated` finds nothing in.
+
+    Each row is judged by its own text where it is read, so ids may be null or repeat and no text is shuffled.
+    """
+    at, schema = docs.columns.index(text), docs.schema
+    for spread in _spread(docs, benchmark, shingle, threshold, radius, block_items, item_text, item_id):
+
+        def run(batches, spread=spread):
+            for batch in batches:
+                texts = pa.RecordBatch.from_arrays([batch.column(at)], ["text"])
+                clean = [next(spread.value.matches(t), None) is None for (t,) in doc_rows([texts])]
+                yield batch.filter(pa.array(clean, pa.bool_()))
+
+        docs = docs.mapInArrow(run, schema)
+    return docs
