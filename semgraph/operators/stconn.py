@@ -122,10 +122,11 @@ def adjacency(arcs: DataFrame, limit: int = 5_000_000) -> dict[int, list[int]]:
     return out
 
 
-def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int = 64) -> DataFrame:
+def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """s, t, distance, visited_s, visited_t of many pairs in shared rounds; distance null if unconnected.
 
     State is keyed by pair and side; in each round every open pair expands its side of fewer vertices.
+    Rounds go on until no pair is open; if max_rounds is reached before, a RuntimeError says so.
     """
     arcs = stage_table(g.arcs.select("src", "dst").distinct(), "arcs")
     pairs = pairs.select("s", "t").distinct()
@@ -133,7 +134,11 @@ def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int = 64) ->
     seen = stage_table(seen, "seen")
     done = stage_table(pairs.filter("s = t").select("s", "t", F.lit(0).alias("distance")), "done")
     open_ = stage_table(pairs.filter("s <> t"), "open")
-    for _ in range(max_rounds):
+    rounds = 0
+    while not open_.isEmpty():
+        if max_rounds is not None and rounds >= max_rounds:
+            raise RuntimeError(f"pairs are open after {max_rounds} rounds")
+        rounds += 1
         sizes = seen.join(open_, ["s", "t"], "left_semi").groupBy("s", "t").agg(F.count(F.when(F.col("side") == 0, 1)).alias("ns"), F.count(F.when(F.col("side") == 1, 1)).alias("nt"), F.max(F.when(F.col("side") == 0, F.col("depth"))).alias("ds"), F.max(F.when(F.col("side") == 1, F.col("depth"))).alias("dt"))
         turn = sizes.select("s", "t", F.when(F.col("ns") < F.col("nt"), 0).otherwise(1).alias("side"), F.when(F.col("ns") < F.col("nt"), F.col("ds")).otherwise(F.col("dt")).alias("depth"))
         top = seen.join(turn, ["s", "t", "side", "depth"])
@@ -145,7 +150,5 @@ def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int = 64) ->
         seen = stage_table(seen.union(new.select("s", "t", "side", "vid", "depth")), "seen")
         grew = new.select("s", "t").distinct()
         open_ = stage_table(open_.join(grew, ["s", "t"], "left_semi").join(done, ["s", "t"], "left_anti"), "open")
-        if open_.isEmpty():
-            break
     visited = seen.groupBy("s", "t").agg(F.count(F.when(F.col("side") == 0, 1)).alias("visited_s"), F.count(F.when(F.col("side") == 1, 1)).alias("visited_t"))
     return pairs.join(done, ["s", "t"], "left").join(visited, ["s", "t"])
