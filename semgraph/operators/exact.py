@@ -1,4 +1,4 @@
-"""Exact matching baselines: chained joins over a walk, full enumeration, and bounded branching."""
+"""Exact matching baselines: chained joins over a walk, full enumeration, and branch and bound."""
 
 from __future__ import annotations
 
@@ -40,21 +40,49 @@ def _ordered(target: list[Arc]) -> list[tuple[Arc, bool]]:
     return out
 
 
-def _extend(g: SemanticGraph, target: list[Arc], beam: int | None) -> DataFrame:
+def _quad(arc: Arc) -> int:
+    _, _, ts, tf, tr, td = arc
+    return ((ts * SLOT + tf) * SLOT + (0 if tr is None else tr + 1)) * SLOT + td
+
+
+def _able(g: SemanticGraph, target: list[Arc]) -> dict[int, DataFrame]:
+    """For each target vertex, the vertices with as many neighbours of each kind of arc as it has in the target."""
+    target = [a for a, _ in _ordered(target)]
+    arcs = stage_table(g.arcs.filter(F.col("quad").isin(sorted({_quad(a) for a in target}))).select("quad", "src", "dst").distinct(), "typed")
+    out = arcs.filter("src <> dst").groupBy("src", "quad").agg(F.count(F.lit(1)).alias("n")).select(F.col("src").alias("vid"), F.lit(True).alias("out"), "quad", "n")
+    into = arcs.filter("src <> dst").groupBy("dst", "quad").agg(F.count(F.lit(1)).alias("n")).select(F.col("dst").alias("vid"), F.lit(False).alias("out"), "quad", "n")
+    degrees = stage_table(out.union(into), "degrees")
+    ends = {v: {} for a in target for v in a[:2]}
+    for a in target:
+        if a[0] != a[1]:
+            ends[a[0]].setdefault((True, _quad(a)), set()).add(a[1])
+            ends[a[1]].setdefault((False, _quad(a)), set()).add(a[0])
+    able = {}
+    for v, kinds in ends.items():
+        if kinds:
+            enough = reduce(lambda x, y: x | y, [(F.col("out") == o) & (F.col("quad") == q) & (F.col("n") >= len(others)) for (o, q), others in kinds.items()])
+            able[v] = degrees.filter(enough).groupBy("vid").agg(F.count(F.lit(1)).alias("met")).filter(F.col("met") == len(kinds)).select(F.col("vid").alias(f"m{v}"))
+    return able
+
+
+def _extend(g: SemanticGraph, target: list[Arc], bound_by: dict[int, DataFrame] | None) -> DataFrame:
     table, bound = None, []
-    for (s, d, ts, tf, tr, td), closed in _ordered(target):
-        quad = ((ts * SLOT + tf) * SLOT + (0 if tr is None else tr + 1)) * SLOT + td
-        arcs = g.arcs.filter(F.col("quad") == quad).select(F.col("src").alias(f"m{s}"), F.col("dst").alias(f"m{d}")).distinct()
+
+    def bounded(rows: DataFrame, v: int) -> DataFrame:
+        return rows.join(bound_by[v], f"m{v}", "left_semi") if bound_by and v in bound_by else rows
+
+    for arc, closed in _ordered(target):
+        s, d = arc[:2]
+        arcs = g.arcs.filter(F.col("quad") == _quad(arc)).select(F.col("src").alias(f"m{s}"), F.col("dst").alias(f"m{d}")).distinct()
         if table is None:
-            table, bound = arcs.filter(F.col(f"m{s}") != F.col(f"m{d}")), [s, d]
+            table, bound = bounded(bounded(arcs.filter(F.col(f"m{s}") != F.col(f"m{d}")), s), d), [s, d]
             continue
         table = table.join(arcs, [f"m{s}", f"m{d}"] if closed else [f"m{s}"])
         if not closed:
-            table = table.filter(reduce(lambda x, y: x & y, [F.col(f"m{d}") != F.col(f"m{b}") for b in bound]))
+            table = bounded(table.filter(reduce(lambda x, y: x & y, [F.col(f"m{d}") != F.col(f"m{b}") for b in bound])), d)
             bound.append(d)
-        if beam:
-            place = F.row_number().over(Window.partitionBy(f"m{s}").orderBy(*(f"m{b}" for b in bound)))
-            table = stage_table(table.withColumn("place", place).filter(F.col("place") <= beam).drop("place"), "branch")
+        if bound_by:
+            table = stage_table(table, "branch")
     return table.select(*(f"m{v}" for v in sorted(bound)))
 
 
@@ -64,6 +92,10 @@ def match_exact(g: SemanticGraph, target: list[Arc], limit: int | None = None) -
     return found.limit(limit) if limit else found
 
 
-def match_branch_bound(g: SemanticGraph, target: list[Arc], beam: int = 64) -> DataFrame:
-    """Partial assignments grown arc by arc, the first `beam` kept for each anchor: sound, not complete."""
-    return _extend(g, target, beam)
+def match_branch_bound(g: SemanticGraph, target: list[Arc]) -> DataFrame:
+    """The same, grown arc by arc in staged rounds; only vertices of enough typed neighbours are bound.
+
+    An assignment is injective, so a vertex with fewer distinct neighbours of a kind than its target vertex
+    cannot complete; every other partial assignment is kept: sound and complete.
+    """
+    return _extend(g, target, _able(g, target))

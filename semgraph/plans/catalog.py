@@ -212,18 +212,17 @@ _add("match_quality_random", _find("hundred", "search", "random"), None)
 _add("match_quality_concat", _find("coarse", "star", "concat", edges=3), None)
 
 
-def _exact(beam: int | None):
+def _exact(match):
     def run(spark, sf):
         g = typed_graph(spark, sf, "hundred")
         target = walks.cut_target(g, edges=4, shape="search")
-        found = exact.match_branch_bound(g, target, beam) if beam else exact.match_exact(g, target)
-        return found.agg(F.count(F.lit(1)).alias("assignments"))
+        return match(g, target).agg(F.count(F.lit(1)).alias("assignments"))
 
     return run
 
 
-_add("match_exact_star", _exact(None))
-_add("match_branch_bound_star", _exact(64))
+_add("match_exact_star", _exact(exact.match_exact))
+_add("match_branch_bound_star", _exact(exact.match_branch_bound))
 
 
 def _tour(spark, sf):
