@@ -168,6 +168,8 @@ for _name, _hint in (("inner", None), ("broadcast", "broadcast"), ("merge", "mer
 for _how in ("left", "right", "full"):
     QUERIES[f"q_join_{_how}"] = lambda spark, sf, how=_how: load(spark, sf, "orders").filter("o_orderkey % 2 = 0").join(load(spark, sf, "lineitem").filter("l_quantity > 40"), F.col("l_orderkey") == F.col("o_orderkey"), how).groupBy("o_orderkey", "l_orderkey").agg(F.count("l_linenumber").alias("lines"))
     SQL[f"q_join_{_how}"] = f"SELECT o_orderkey, l_orderkey, count(l_linenumber) AS lines FROM (SELECT * FROM orders WHERE o_orderkey % 2 = 0) {_how} JOIN (SELECT * FROM lineitem WHERE l_quantity > 40) ON l_orderkey = o_orderkey GROUP BY ALL"
+    QUERIES[f"q_join_{_how}_all"] = lambda spark, sf, how=_how: load(spark, sf, "orders").join(load(spark, sf, "lineitem").filter("l_quantity > 40"), F.col("l_orderkey") == F.col("o_orderkey"), how).groupBy("o_orderkey", "l_orderkey").agg(F.count("l_linenumber").alias("lines"))
+    SQL[f"q_join_{_how}_all"] = f"SELECT o_orderkey, l_orderkey, count(l_linenumber) AS lines FROM orders {_how} JOIN (SELECT * FROM lineitem WHERE l_quantity > 40) ON l_orderkey = o_orderkey GROUP BY ALL"
 
 
 @query(f"SELECT src, dst FROM {ARCS} WHERE src IN (SELECT o_orderkey * 16 + 2 FROM orders WHERE o_totalprice > 400000)")
@@ -427,6 +429,15 @@ def q_walk_isomorphic(spark, sf):
     return j.filter(type_isomorphic(F.col("w"), F.col("wb"))).select(F.col("user_id").alias("a"), "b")
 
 
+@query("""WITH f AS (SELECT user_id, list(event_type ORDER BY ts, event_id)[1:3] AS w FROM events GROUP BY 1)
+    SELECT user_id, min(user_id) OVER (PARTITION BY w) AS class, count(*) OVER (PARTITION BY w) AS members FROM f""")
+def q_walk_classes(spark, sf):
+    # the classes of equal walks, a row for each member; pairs would grow with the square of a class
+    f = load(spark, sf, "events").groupBy("user_id").agg(F.slice(F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))), lambda x: x.event_type), 1, 3).alias("w"))
+    classes = f.groupBy("w").agg(F.min("user_id").alias("class"), F.count(F.lit(1)).alias("members"))
+    return f.join(classes, "w").select("user_id", "class", "members")
+
+
 @query("SELECT user_id, count(*) FILTER (event_type = 'click') AS clicks FROM events GROUP BY 1 HAVING clicks > 0")
 def q_map_ops(spark, sf):
     n = load(spark, sf, "events").groupBy("user_id", "event_type").agg(F.count(F.lit(1)).alias("n"))
