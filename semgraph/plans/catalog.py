@@ -198,7 +198,7 @@ _add("match_first", _match_first)
 _add("match_best", lambda spark, sf: layered.extract_best(_layers(spark, sf))[0].select("pos", "src", "dst"))
 
 
-def _find(profile: str, shape: str, walk: str, edges: int = 6, length: int = 12):
+def _find(profile: str, shape: str, walk: str, edges: int = 20, length: int = 120):
     def run(spark, sf):
         g = typed_graph(spark, sf, profile)
         target = walks.cut_target(g, edges=edges, shape=shape)
@@ -209,7 +209,7 @@ def _find(profile: str, shape: str, walk: str, edges: int = 6, length: int = 12)
 
 _add("match_quality_euler", _find("hundred", "search", "euler"), None)
 _add("match_quality_random", _find("hundred", "search", "random"), None)
-_add("match_quality_concat", _find("coarse", "star", "concat", edges=3), None)
+_add("match_quality_concat", _find("coarse", "star", "concat"), None)
 
 
 def _exact(match):
