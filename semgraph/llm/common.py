@@ -35,6 +35,16 @@ def words_column(text: Column) -> Column:
     return F.array_remove(F.split(F.coalesce(text, F.lit("")), SPACES), "")
 
 
+def parts_for(df: DataFrame, bytes_each: int = 64 << 20) -> int:
+    """Partitions for a shuffle of df: the session's number, or more where the plan's size asks for them.
+
+    The size is that of the files behind the plan; where Spark knows none (local rows) the session decides.
+    """
+    base = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return base if size >= 1 << 60 else max(base, -(-size // bytes_each))
+
+
 class TwoGenerations(dict):
     """A cache of at most 2 x limit entries: when the young part is full it becomes the old one."""
 
