@@ -138,7 +138,16 @@ def test_rans_checkpoints_start_anywhere():
     words, marks = rans.encode(ids, table, 64, 10)
     assert len(words) < 2 * len(ids)
     for first in range(len(marks) // (8 * 66)):
-        assert (rans.decode(len(ids), words, marks, table, 64, first) == ids[first * 640 :]).all()
+        assert (rans.decode(len(ids), words, marks, table, 64, 10, first) == ids[first * 640 :]).all()
+    for at, n, states, some in rans.parts_of(len(ids), words, marks, 64, 10):
+        assert (rans.decode_part(n, some, states, table, 64) == ids[at : at + n]).all()
+
+
+def test_checksums_of_pieces_combine():
+    rng = np.random.default_rng(5)
+    for n in (0, 1, 4, 1000, 65537):
+        a, b = rng.bytes(77), rng.bytes(n)
+        assert rans.crc32_combine(zlib.crc32(a), zlib.crc32(b), n) == zlib.crc32(a + b)
 
 
 def test_op5_matches_sql(spark, sf):
