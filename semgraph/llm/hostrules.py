@@ -1,5 +1,8 @@
 """Host-level quality rules: failure rates by domain, shrunk with an empirical beta prior.
 
+The prior's mean is that of the hosts' rates; its variance is theirs less what sampling alone explains. A host
+fails if its shrunk rate is over `ratio` times the prior's mean, but never below `floor` and always above `cap`.
+
 Native: words, windows and lines are built-in array functions. A document's statistics are computed once,
 staged as a few numbers, summed by domain with partial aggregation, and the verdicts joined back.
 """
@@ -10,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from semgraph.llm.common import SPACES, narrow, words_column
+from semgraph.operators.hotjoin import join_unique
 from semgraph.session import stage_table
 
 SYMBOLS = r"[#*$%&|<>]"
@@ -45,30 +49,40 @@ def rule_failures(symbols_per_100_words: int = 20, dup_lines_per_100_words: int
     return base_failed() | (100 * F.col("n_symbols") > symbols_per_100_words * F.col("n_words")) | (100 * F.col("n_dup_lines") > dup_lines_per_100_words * F.col("n_words"))
 
 
-def host_rates(stats: DataFrame) -> DataFrame:
-    """host, n, failures and the rate shrunk by a beta prior fitted to the hosts' rates by moments."""
+def host_rates(stats: DataFrame, *, ratio: float = 2.5, floor: float = 0.3, cap: float = 0.6) -> DataFrame:
+    """host, n, failures, the shrunk rate, and the limit that it must not pass.
+
+    Method of moments for rates of binomial counts: var(rate) = v + avg((m (1 - m) - v) / n) is solved for the
+    variance v between hosts. The prior's strength m (1 - m) / v - 1 is kept between 10 and 1000 documents,
+    so that a few documents never condemn a host;
+    where v is not positive, hosts do not differ and it is 1000.
+    """
     hosts = stats.groupBy("host").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("failed").cast("long")).alias("failures"))
     hosts = stage_table(hosts, "hosts")
     rate = F.col("failures") / F.col("n")
-    m, v = hosts.agg(F.avg(rate), F.var_pop(rate)).first()  # two numbers
-    m, v = m or 0.0, v or 0.0
-    strength = m * (1 - m) / v - 1 if v > 0 else 1000.0
-    strength = min(max(strength, 1.0), 1000.0)
-    return hosts.withColumn("rate", (F.col("failures") + m * strength) / (F.col("n") + strength))
+    m, spread, small = hosts.agg(F.avg(rate), F.var_pop(rate), F.avg(1 / F.col("n"))).first()  # three numbers
+    m, spread, small = m or 0.0, spread or 0.0, small or 0.0
+    v = (spread - m * (1 - m) * small) / (1 - small) if small < 1 else 0.0
+    strength = min(max(m * (1 - m) / v - 1, 10.0), 1000.0) if v > 0 else 1000.0
+    limit = min(max(ratio * m, floor), cap)
+    return hosts.select("host", "n", "failures", ((F.col("failures") + m * strength) / (F.col("n") + strength)).alias("rate"), F.lit(limit).alias("limit"))
 
 
-def judge_hosts(docs: DataFrame, *, max_rate: float = 0.6, host: str = "source", text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def judge_hosts(docs: DataFrame, *, ratio: float = 2.5, floor: float = 0.3, cap: float = 0.6, host: str = "source", text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """doc_id, the counts, base_failed, host, host_rate and kept of each row.
 
-    kept is false if the base rules fail or if the host's shrunk failure rate is over max_rate. A null text
-    has no words, and fails. Null hosts are one host. Repeated rows are judged each. An empty table gives an
-    empty one.
+    kept is false if the base rules fail or if the host's shrunk failure rate is over its limit (host_rates()).
+    A null text has no words, and fails. Null hosts are one host. Repeated rows are judged each. An empty table
+    gives an empty one. A host of many documents is not piled up in one task.
     """
     stats = base_counts(narrow(docs, text, doc_id, host=host))
-    stats = stage_table(stats.withColumn("base_failed", base_failed()).withColumn("failed", rule_failures()), "stats")
-    rates = host_rates(stats).select(F.col("host").alias("judged"), F.col("rate").alias("host_rate"))
-    joined = stats.join(rates, stats["host"].eqNullSafe(rates["judged"])).drop("judged")
-    return joined.withColumn("kept", ~F.col("base_failed") & (F.col("host_rate") <= max_rate))
+    # the host's name is never null from here on: an empty mark before it tells null from the text
+    name = F.when(F.col("host").isNull(), F.lit("")).otherwise(F.concat(F.lit("="), F.col("host").cast("string")))
+    stats = stats.withColumn("base_failed", base_failed()).withColumn("failed", rule_failures()).withColumn("given", F.col("host")).withColumn("host", name)
+    stats = stage_table(stats, "stats")
+    rates = stage_table(host_rates(stats, ratio=ratio, floor=floor, cap=cap).select("host", "n", F.col("rate").alias("host_rate"), (F.col("rate") <= F.col("limit")).alias("host_kept")), "rates")
+    joined = join_unique(stats, rates, ["host"], "n")
+    return joined.withColumn("host", F.col("given")).withColumn("kept", ~F.col("base_failed") & F.col("host_kept")).drop("given", "host_kept")
 
 
 #: The whole result in DuckDB's SQL.
@@ -95,9 +109,10 @@ f AS (
          n_words < 10 OR 100 * n_repeat_words > 20 * n_words OR 100 * n_symbols > 20 * n_words OR 100 * n_dup_lines > 3 * n_words AS failed
   FROM b),
 h AS (SELECT host, count(*) AS n, count(*) FILTER (failed) AS failures FROM f GROUP BY host),
-p AS (SELECT avg(failures / n) AS m, var_pop(failures / n) AS v FROM h),
-q AS (SELECT m, CASE WHEN v > 0 THEN least(greatest(m * (1 - m) / v - 1, 1.0), 1000.0) ELSE 1000.0 END AS k FROM p)
+p AS (SELECT avg(failures / n) AS m, var_pop(failures / n) AS s, avg(1 / n) AS z FROM h),
+r AS (SELECT m, CASE WHEN z < 1 THEN (s - m * (1 - m) * z) / (1 - z) ELSE 0 END AS v FROM p),
+q AS (SELECT m, CASE WHEN v > 0 THEN least(greatest(m * (1 - m) / v - 1, 10.0), 1000.0) ELSE 1000.0 END AS k, least(greatest(2.5 * m, 0.3), 0.6) AS top FROM r)
 SELECT f.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND (h.failures + q.m * q.k) / (h.n + q.k) <= 0.6 AS kept
+       NOT base_failed AND (h.failures + q.m * q.k) / (h.n + q.k) <= q.top AS kept
 FROM f JOIN h ON f.host IS NOT DISTINCT FROM h.host CROSS JOIN q
 """
