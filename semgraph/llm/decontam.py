@@ -43,34 +43,41 @@ def window_prints(grams: list[str], size: int, starts: np.ndarray) -> np.ndarray
 
 
 class BlockIndex:
-    """All fingerprints within `radius` bits of a query, through four tables of 16-bit blocks."""
+    """All fingerprints within `radius` bits of a query, through four tables of 16-bit blocks.
+
+    A pair within the radius has a block that differs in at most radius // 4 bits. Half of these flips are
+    entered for each item, the other half are tried for each query, so the tables stay small at a wide radius.
+    """
 
     BLOCKS, WIDTH = 4, 16
 
     def __init__(self, prints: np.ndarray, radius: int):
         self.prints, self.radius = prints, radius
-        flips = [sum(1 << b for b in c) for r in range(radius // self.BLOCKS + 1) for c in combinations(range(self.WIDTH), r)]
+        near = radius // self.BLOCKS
+        masks = lambda bits: np.array([sum(1 << b for b in c) for r in range(bits + 1) for c in combinations(range(self.WIDTH), r)], np.int64)
+        flips, self.probes = masks(near - near // 2), masks(near // 2)
         self.tables = []
         for b in range(self.BLOCKS):
             own = (prints >> np.uint64(b * self.WIDTH)).astype(np.int64) & 0xFFFF
-            value = (own[:, None] ^ np.array(flips, np.int64)).ravel()
+            value = (own[:, None] ^ flips).ravel()
             order = np.argsort(value, kind="stable")
             item = (order // len(flips)).astype(np.int32)
             self.tables.append((np.searchsorted(value[order], np.arange((1 << self.WIDTH) + 1)), item))
 
     def within(self, queries: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Pairs (query number, item number), each once."""
-        found = []
-        for b, (at, item) in enumerate(self.tables):
-            v = (queries >> np.uint64(b * self.WIDTH)).astype(np.int64) & 0xFFFF
-            n = at[v + 1] - at[v]
-            q = np.repeat(np.arange(len(queries)), n)
-            spot = np.arange(len(q)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at[v], n)
-            found.append(np.column_stack([q, item[spot]]))
-        pairs = np.concatenate(found)
-        near = np.bitwise_count(queries[pairs[:, 0]] ^ self.prints[pairs[:, 1]]) <= self.radius
-        pairs = np.unique(pairs[near], axis=0)
-        return pairs[:, 0], pairs[:, 1]
+        pairs = [np.empty(0, np.int64)]
+        for begin in range(0, len(queries), 256):  # bounds the candidates held at once
+            own = queries[begin : begin + 256]
+            for b, (at, item) in enumerate(self.tables):
+                v = ((own >> np.uint64(b * self.WIDTH)).astype(np.int64)[:, None] & 0xFFFF) ^ self.probes
+                n = (at[v + 1] - at[v]).ravel()
+                q = np.repeat(np.repeat(np.arange(len(own)), len(self.probes)), n)
+                spot = np.arange(len(q)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at[v].ravel(), n)
+                near = np.bitwise_count(own[q] ^ self.prints[item[spot]]) <= self.radius
+                pairs.append((begin + q[near]) * len(self.prints) + item[spot[near]])
+        found = np.unique(np.concatenate(pairs))
+        return found // max(len(self.prints), 1), found % max(len(self.prints), 1)
 
 
 class Benchmark:
@@ -166,7 +173,7 @@ def _spread(docs: DataFrame, benchmark: DataFrame, shingle: int, threshold: floa
         yield spark.sparkContext.broadcast(Benchmark(sorted(rows), shingle, threshold, radius))
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 15, block_items: int = 4096, text: str = "text", doc_id: str = "doc_id", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
+def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 19, block_items: int = 4096, text: str = "text", doc_id: str = "doc_id", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
     """doc_id, item_id, similarity, start_word, n_words: the best window of each pair at or over the threshold.
 
     Words are runs of letters, digits and underscores in lower case, so marks around words do not hide a
@@ -189,7 +196,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, thr
     return out
 
 
-def keep_clean(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 15, block_items: int = 4096, text: str = "text", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
+def keep_clean(docs: DataFrame, benchmark: DataFrame, *, shingle: int = 5, threshold: float = 0.8, radius: int = 19, block_items: int = 4096, text: str = "text", item_text: str = "text", item_id: str = "item_id") -> DataFrame:
     """The rows of docs, all columns as they are, that `contaminated` finds nothing in.
 
     Each row is judged by its own text where it is read, so ids may be null or repeat and no text is shuffled.
