@@ -34,8 +34,8 @@ def ngram_counts(text: str | None) -> tuple[np.ndarray, np.ndarray]:
     if not letter.any():
         return np.empty(0, np.int64), np.empty(0, np.int64)
     points = np.where(letter, points, 32)
-    keep = np.concatenate(([True], letter[1:] | letter[:-1]))
-    points = np.concatenate(([32], points[keep], [32]))
+    keep = np.concatenate(([letter[0]], letter[1:] | letter[:-1]))
+    points = np.concatenate(([32], points[keep], np.full(int(letter[-1]), 32)))
     codes, counts = [], []
     for at in range(0, len(points), _CHUNK):
         a = points[at : at + _CHUNK + 2]
@@ -67,9 +67,13 @@ class Profiles:
     top: int
 
     def predict(self, text: str | None) -> tuple[str, float]:
+        return self.judge(text)[:2]
+
+    def judge(self, text: str | None) -> tuple[str, float, float]:
+        """The nearest language, its share of the weight of all, and its mean out-of-place distance (0 to 1)."""
         codes, counts = ngram_counts(text)
         if not len(codes) or not self.languages:
-            return UNKNOWN, 0.0
+            return UNKNOWN, 0.0, 1.0
         own = ranked(codes, counts, self.top)
         place = np.arange(len(own))
         distance = np.empty(len(self.languages))
@@ -78,7 +82,7 @@ class Profiles:
             distance[i] = np.where(known[at] == own, np.minimum(np.abs(rank[at] - place), self.top), self.top).mean() / self.top
         weight = np.exp((distance.min() - distance) / 0.03)
         best = int(distance.argmin())
-        return self.languages[best], float(weight[best] / weight.sum())
+        return self.languages[best], float(weight[best] / weight.sum()), float(distance[best])
 
 
 def fit_profiles(docs: DataFrame, *, top: int = 400, sample: int = 500, text: str = "text", lang: str = "lang", doc_id: str = "doc_id") -> Profiles:
@@ -131,19 +135,25 @@ def identify(docs: DataFrame, profiles: Profiles, *, text: str = "text", doc_id:
     return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
 
 
-def keep_identified(docs: DataFrame, profiles: Profiles, *, text: str = "text") -> DataFrame:
-    """The rows of docs, all columns as they are, whose language is not `und`.
+def keep_identified(docs: DataFrame, profiles: Profiles, *, min_score: float = 0.5, max_distance: float = 0.7, text: str = "text") -> DataFrame:
+    """The rows of docs, all columns as they are, whose language is told.
 
-    Each row is judged where it is read, so no text is shuffled and the plan is the same at every size.
-    Repeated rows and null ids are judged each; an empty table gives an empty one.
+    A row is rejected if its text is null or has no letter, if no language has a score of min_score (the
+    nearest are about as near), or if even the nearest is over max_distance away (none of the learned languages:
+    most n-grams are not in its profile). Each row is judged where it is read, so no text is shuffled and the
+    plan is the same at every size. Repeated rows and null ids are judged each; an empty table gives an empty one.
     """
     spread = docs.sparkSession.sparkContext.broadcast(profiles)  # as in identify: bounded
     at = docs.columns.index(text)
 
+    def told(text):
+        name, score, distance = spread.value.judge(text)
+        return name != UNKNOWN and score >= min_score and distance <= max_distance
+
     def run(batches):
         for batch in batches:
             texts = pa.RecordBatch.from_arrays([batch.column(at)], ["text"])
-            known = [spread.value.predict(t)[0] != UNKNOWN for (t,) in doc_rows([texts])]
+            known = [told(t) for (t,) in doc_rows([texts])]
             yield batch.filter(pa.array(known, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
