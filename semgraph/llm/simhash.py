@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from semgraph.components.star import label_star_contraction
-from semgraph.llm.common import doc_rows, narrow
+from semgraph.llm.common import doc_rows, narrow, parts_for
 from semgraph.operators.hotjoin import join_unique
 from semgraph.session import stage_table
 
@@ -123,10 +123,11 @@ def close_links(nodes: DataFrame, *, words: int, radius: int, blocks: int, choos
     names = [f"f{i}" for i in range(words)]
     keyed = nodes.select("node", *names, F.explode(F.array(*block_keys(words, blocks, choose))).alias("key")).select(F.col("key.t").alias("t"), F.col("key.k").alias("k"), "node", *names)
     sizes = keyed.groupBy("t", "k").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    shared = keyed.join(sizes, ["t", "k"])
-    tiles = F.ceil(F.col("n") / tile).cast("int")
+    # a block may hold much of the nodes
+    shared = join_unique(keyed, stage_table(sizes.select("t", "k", "n", F.ceil(F.col("n") / tile).cast("int").alias("tiles")), "blocks"), ["t", "k"], "n")
+    tiles = F.col("tiles")
     own = F.pmod(F.xxhash64("node"), tiles).cast("int")
-    pair = F.when(F.col("n") <= tile, F.array(F.lit(0))).otherwise(F.transform(F.sequence(F.lit(0), tiles - 1), lambda o: F.least(own, o) * tiles + F.greatest(own, o)))
+    pair = F.when(tiles <= 1, F.array(F.lit(0))).otherwise(F.transform(F.sequence(F.lit(0), tiles - 1), lambda o: F.least(own, o) * tiles + F.greatest(own, o)))
     grouped = shared.select("t", "k", F.explode(pair).alias("pair"), "node", *names).select(F.xxhash64("t", "k", "pair").alias("g"), "node", *names)
 
     def links(batches):
@@ -152,7 +153,7 @@ def close_links(nodes: DataFrame, *, words: int, radius: int, blocks: int, choos
         if held:
             yield solved(np.concatenate(held))
 
-    n = int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    n = parts_for(nodes)
     found = grouped.repartition(n, "g").sortWithinPartitions("g").mapInArrow(links, "src long, dst long")
     return found.distinct()
 
