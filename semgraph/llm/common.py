@@ -1,4 +1,4 @@
-"""What the operators share: column choice, holdout rule, words, bounded caches and tokenizers.
+"""What the operators share: column choice, holdout rule, words, partition counts and tokenizers.
 
 Every operator selects the columns it needs first, so extra columns and clashing names never matter. Null
 texts count as empty unless an operator says otherwise.
@@ -8,7 +8,7 @@ from __future__ import annotations
 
 import base64
 import re
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -45,24 +45,6 @@ def parts_for(df: DataFrame, bytes_each: int = 64 << 20) -> int:
     return base if size >= 1 << 60 else max(base, -(-size // bytes_each))
 
 
-class TwoGenerations(dict):
-    """A cache of at most 2 x limit entries: when the young part is full it becomes the old one."""
-
-    def __init__(self, make: Callable, limit: int):
-        super().__init__()
-        self.make, self.limit, self.old = make, limit, {}
-
-    def __missing__(self, key):
-        value = self.old.get(key)
-        if value is None:
-            value = self.make(key)
-        if len(self) >= self.limit:
-            self.old = dict(self)
-            self.clear()
-        self[key] = value
-        return value
-
-
 #: Characters whose classes are the same in every Unicode version that the two libraries may carry.
 _STABLE = re.compile(r"[^\x00-\x7f\u00a0-\u024f\u0391-\u03c9\u0400-\u045f\u2010-\u2027\u2030-\u205e\u20a0-\u20b5\u2190-\u22ff\u3001-\u30fe\u4e00-\u9fbb\uac00-\ud7a3]")
 

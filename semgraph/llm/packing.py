@@ -13,6 +13,7 @@ power-of-two sequences.
 from __future__ import annotations
 
 import zlib
+from bisect import bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -49,12 +50,18 @@ def _luck(terms: np.ndarray) -> np.ndarray:
     return ((h ^ (h >> np.uint64(29))) >> np.uint64(11)).astype(np.float64) / (1 << 53) + 1e-18
 
 
-def lexical_key(ids: np.ndarray, idf: np.ndarray, mean: float) -> bytes:
-    """The first ids by exponential races whose rates are the BM25 weights: a weighted minimum hash."""
+def lexical_key(ids: np.ndarray, idf: np.ndarray, luck: np.ndarray, mean: float) -> bytes:
+    """The first ids by exponential races whose rates are the BM25 weights: a weighted minimum hash.
+
+    luck is -log of a fixed draw for each id. A tie by id; behind the ids stands a checksum of all ids.
+    """
     terms, tf = term_counts(ids)
-    weight = np.maximum(bm25_weights(tf, len(ids), mean, idf[terms]), 1e-9)
-    race = -np.log(_luck(terms)) / weight
-    return terms[np.argsort(race, kind="stable")[:KEY_IDS]].astype(">u4").tobytes()
+    race = luck[terms] / np.maximum(bm25_weights(tf, len(ids), mean, idf[terms]), 1e-9)
+    if len(race) > KEY_IDS:
+        first = np.argpartition(race, KEY_IDS - 1)[:KEY_IDS]
+        terms, race = terms[first], race[first]
+    key = terms[np.lexsort((terms, race))].astype(">u4").tobytes()
+    return key.ljust(4 * KEY_IDS, b"\0") + zlib.crc32(ids).to_bytes(4, "big")
 
 
 class ShardIndex:
@@ -73,13 +80,19 @@ class ShardIndex:
         doc = np.repeat(np.arange(self.n, dtype=np.int32), sizes)
         in_shard = np.bincount(term, minlength=1)
         idf = inverse_frequency(in_shard, self.n) if idf is None else idf
-        weight = bm25_weights(tf, lengths[doc], lengths.mean() if mean is None else mean, idf[term]).astype(np.float32)
+        weight = bm25_weights(tf, lengths[doc], lengths.mean() if mean is None else mean, idf[term])
         self.own = np.concatenate(([0], np.cumsum(sizes)))
         self.own_terms, self.own_weight = term, weight
         order = np.argsort(term, kind="stable")
         self.doc, self.weight = doc[order], weight[order]
         self.at = np.concatenate(([0], np.cumsum(in_shard)))
 
+    def forget(self, gone: np.ndarray) -> None:
+        """Drop the postings of documents that are used up."""
+        stays = ~gone[self.doc]
+        self.doc, self.weight = self.doc[stays], self.weight[stays]
+        self.at = np.concatenate(([0], np.cumsum(stays)))[self.at]
+
     def scores(self, i: int) -> np.ndarray:
         """BM25 of every document of the shard for the terms of document i."""
         terms, weight = self.own_terms[self.own[i] : self.own[i + 1]], self.own_weight[self.own[i] : self.own[i + 1]]
@@ -100,8 +113,12 @@ def pack_shard(ids: list[np.ndarray], window: int, idf: np.ndarray | None = None
     left = np.array([len(x) for x in ids], np.int64) - start
     index = ShardIndex(ids, idf, mean, query_terms)
     waiting = list(np.argsort(left, kind="stable"))
-    carry = -1
+    carry, known, seeds = -1, index.n, 0
     while True:
+        seeds += 1
+        if seeds % 16 == 0 and (rest := int((left > 0).sum())) < 0.8 * known:
+            index.forget(left == 0)
+            known = rest
         if carry < 0:
             while waiting and not left[waiting[-1]]:
                 waiting.pop()
@@ -207,21 +224,39 @@ def corpus_statistics(table: DataFrame, size: int) -> tuple[np.ndarray, float]:
 
 
 def dealt_by_key(table: DataFrame, idf: np.ndarray, mean: float, dtype: str, partitions: int | None = None) -> DataFrame:
-    """doc_id and ids of all documents, in partitions of neighbouring lexical keys and sorted by them."""
-    spread = table.sparkSession.sparkContext.broadcast((idf, mean))  # one number an id
+    """doc_id and ids of all documents, in partitions of neighbouring lexical keys and sorted by them.
+
+    The bounds of the partitions are quantiles of the keys of a sample of rows, about 40 keys a partition and
+    a million at most; they set the sizes of partitions alone. Behind a key stand a checksum of the ids and a
+    hash of the document id, so copies of one text are many keys.
+    """
+    spark, n = table.sparkSession, partitions or parts_for(table)
+    luck = -np.log(_luck(np.arange(len(idf))))
+    spread = spark.sparkContext.broadcast((idf, luck, mean))  # two numbers an id
 
     def run(batches):
-        idf, mean = spread.value
+        idf, luck, mean = spread.value
         for batch in batches:
-            keys = [lexical_key(np.frombuffer(raw, dtype), idf, mean) for (raw,) in doc_rows([batch.select(["ids"])])]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("ids"), pa.array(keys, pa.binary())], ["doc_id", "ids", "key"])
+            keys = [lexical_key(np.frombuffer(raw, dtype), idf, luck, mean) for (raw,) in doc_rows([batch.select(["ids"])])]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("ids"), batch.column("tie"), pa.array(keys, pa.binary())], ["doc_id", "ids", "tie", "key"])
+
+    docs = table.filter("kind = 'doc'").select("doc_id", "ids", F.unhex(F.lpad(F.hex(F.xxhash64("doc_id")), 16, "0")).alias("tie"))
+    schema = "doc_id long, ids binary, tie binary, key binary"
+    rows = table.filter("kind = 'df'").agg(F.sum("doc_id")).first()[0] or 0
+    share = min(1.0, min(40 * n, 1_000_000) / max(rows, 1))
+    keys = sorted(bytes(k) for (k,) in docs.sample(share, seed=7).mapInArrow(run, schema).select(F.concat("key", "tie")).collect())
+    bounds = spark.sparkContext.broadcast([keys[len(keys) * i // n] for i in range(1, n)] if keys else [])
+
+    def place(batches):
+        for batch in run(batches):
+            spots = [bisect_right(bounds.value, k + t) for k, t in zip(batch.column("key").to_pylist(), batch.column("tie").to_pylist())]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(spots, pa.int32())], [*batch.schema.names, "part"])
 
-    keyed = table.filter("kind = 'doc'").select("doc_id", "ids").mapInArrow(run, "doc_id long, ids binary, key binary")
-    order = ("key", "doc_id", F.crc32("ids"))
-    return keyed.repartitionByRange(partitions or parts_for(table), *order).sortWithinPartitions(*order).select("doc_id", "ids")
+    placed = docs.mapInArrow(place, f"{schema}, part int")
+    return placed.repartitionById(n, "part").sortWithinPartitions("key", "tie", "doc_id").select("doc_id", "ids")
 
 
-def pack_documents(docs: DataFrame, tokenizer: str, *, window: int = 2048, end_id: int = 1, ranks: str | None = None, pattern: str | None = None, shard_tokens: int = 4_000_000, shard_docs: int = 4096, query_terms: int | None = None, partitions: int | None = None, with_ids: bool = False, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def pack_documents(docs: DataFrame, tokenizer: str, *, window: int = 2048, end_id: int = 1, ranks: str | None = None, pattern: str | None = None, shard_tokens: int = 1_000_000, shard_docs: int = 1024, query_terms: int | None = None, partitions: int | None = None, with_ids: bool = False, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """A row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids if asked).
 
     A document is its ids and end_id; a null or empty text is end_id alone. Repeated rows are packed each.
