@@ -76,7 +76,9 @@ def _counter(path: str) -> PieceCounter:
 
 
 def count_pretokens(docs: DataFrame, model_path: str, *, held: int = 300_000) -> DataFrame:
-    """part, key, n, pieces: the distinct pre-tokens of docs(text), their occurrences and their pieces.
+    """part, n, digest, pieces: the distinct pre-tokens of docs(text), their occurrences and their pieces.
+
+    digest is the key of a long pre-token, else null.
 
     A task holds at most `held` distinct pre-tokens and those of one batch before it sends them on.
     """
@@ -99,15 +101,16 @@ def count_pretokens(docs: DataFrame, model_path: str, *, held: int = 300_000) ->
         counter = _counter(model_path)
         for batch in batches:
             parts = batch.column("part").to_pylist()
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(map(pretoken_key, parts), pa.string()), pa.array(map(counter.pieces, parts), pa.int64())], ["part", "n", "key", "pieces"])
+            long = [pretoken_key(p) if len(p) > _LONG else None for p in parts]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(long, pa.string()), pa.array(map(counter.pieces, parts), pa.int64())], ["part", "n", "digest", "pieces"])
 
     found = docs.select("text").mapInArrow(gather, "part string, n long").groupBy("part").agg(F.sum("n").alias("n"))
-    return found.mapInArrow(pieces, "part string, n long, key string, pieces long")
+    return found.mapInArrow(pieces, "part string, n long, digest string, pieces long")
 
 
 def _frequent(counts: DataFrame, limit: int) -> dict[str, int]:
     """Pieces of at most `limit` short pre-tokens: those of at least 2**p occurrences, p as small as that allows."""
-    short = counts.filter(F.length("part") <= _LONG)
+    short = counts.filter("digest is null")
     power = F.floor(F.log2("n")).cast("int")
     room, least = limit, None
     for p, n in sorted(short.groupBy(power.alias("p")).agg(F.count(F.lit(1))).collect(), reverse=True):  # a row for each power
@@ -118,7 +121,7 @@ def _frequent(counts: DataFrame, limit: int) -> dict[str, int]:
     return dict(short.filter(power >= least).select("part", "pieces").collect()) if least is not None else {}
 
 
-def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, *, frequent: int = 200_000, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, *, frequent: int = 300_000, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """doc_id, n_bytes, n_tokens and over_limit (n_tokens > limit) of each row.
 
     A null text counts as empty (0 bytes, 0 tokens). Repeated rows and null ids give a row each. An empty
@@ -151,7 +154,7 @@ def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, *, frequen
     summed = sized.mapInArrow(count, "doc_id long, n_bytes long, n_known long, keys array<string>, times array<long>")
     summed = stage_table(summed.withColumn("row", F.monotonically_increasing_id()), "sums")
     rare = summed.select("row", F.explode(F.arrays_zip("keys", "times")).alias("x")).select("row", F.col("x.keys").alias("key"), F.col("x.times").alias("times"))
-    met = join_unique(rare, counts.select("key", "n", "pieces"), ["key"], "n")
+    met = join_unique(rare, counts.select(F.coalesce("digest", "part").alias("key"), "n", "pieces"), ["key"], "n")
     more = met.groupBy("row").agg(F.sum(F.col("times") * F.col("pieces")).alias("n_rare"))
     whole = summed.filter(F.size("keys") == 0).select("doc_id", "n_bytes", F.col("n_known").alias("n_tokens"))
     rest = summed.filter(F.size("keys") > 0).join(more, "row").select("doc_id", "n_bytes", (F.col("n_known") + F.col("n_rare")).alias("n_tokens"))

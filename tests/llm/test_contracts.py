@@ -4,6 +4,7 @@ import hashlib
 import re
 import zlib
 from collections import Counter, defaultdict
+from itertools import combinations
 
 import duckdb
 import numpy as np
@@ -162,32 +163,43 @@ def test_op5_matches_sql(spark, sf):
     assert any(r[names.index("n_repeat_words")] for r in rows)
 
 
+def best_windows(words, item):
+    """The highest similarity of any window of the item's length, by sliding over every window."""
+    k = min(5, len(item))
+    bag, m = Counter(decontam.shingles(item, k)), len(item) - k + 1
+    grams, best = decontam.shingles(words, k), 0.0
+    held, common = Counter(), 0
+    for at, g in enumerate(grams):
+        if held[g] < bag[g]:
+            common += 1
+        held[g] += 1
+        if at >= m:
+            old = grams[at - m]
+            held[old] -= 1
+            if held[old] < bag[old]:
+                common -= 1
+        n = min(at + 1, m)
+        if n == m or at == len(grams) - 1:
+            best = max(best, common / (n + m - common))
+    return best
+
+
 def test_op6_matches_a_scan_of_every_window(spark, sf, docs):
     items = duckdb.sql(f"select item_id, text from '{sf}/benchmark.parquet'").fetchall()
-    want = {}
-    for i, t in items:
-        w = re.findall(r"\w+", t.lower())
-        k = min(5, len(w))
-        bag, m = Counter(decontam.shingles(w, k)), len(w) - k + 1
-        for d, text in docs.items():
-            grams = decontam.shingles(re.findall(r"\w+", text.lower()), k)
-            for at in range(len(grams) - m + 1):
-                if grams[at] in bag or grams[at + m - 1] in bag or grams[at + m // 2] in bag:
-                    common = sum((Counter(grams[at : at + m]) & bag).values())
-                    if common / (2 * m - common) >= 0.8:
-                        want[d, i] = max(want.get((d, i), 0), common / (2 * m - common))
-    got = {(r["doc_id"], r["item_id"]): r["similarity"] for r in run("op6_benchmark_decontamination", spark, sf)}
-    assert got.keys() <= want.keys()
-    assert all(s == want[k] for k, s in got.items())
-    assert len(got) >= 0.95 * len(want) and want
-
-
-def test_block_index_finds_all_within_radius():
+    words = {d: re.findall(r"\w+", t.lower()) for d, t in docs.items()}
+    found = {(d, i): best_windows(w, re.findall(r"\w+", t.lower())) for i, t in items for d, w in words.items()}
+    want = {k: s for k, s in found.items() if s >= 0.8}
+    assert want
+    assert {(r["doc_id"], r["item_id"]): r["similarity"] for r in run("op6_benchmark_decontamination", spark, sf)} == want
+
+
+@pytest.mark.parametrize("radius", [15, 19])
+def test_block_index_finds_all_within_radius(radius):
     rng = np.random.default_rng(3)
     prints = rng.integers(0, 1 << 63, 50).astype(np.uint64)
-    queries = np.array([int(p) ^ sum(1 << int(b) for b in rng.choice(64, n % 18, replace=False)) for n, p in enumerate(prints)], np.uint64)
-    q, i = decontam.BlockIndex(prints, 15).within(queries)
-    want = {(a, b) for a in range(50) for b in range(50) if (int(queries[a]) ^ int(prints[b])).bit_count() <= 15}
+    queries = np.array([int(p) ^ sum(1 << int(b) for b in rng.choice(64, n % (radius + 3), replace=False)) for n, p in enumerate(prints)], np.uint64)
+    q, i = decontam.BlockIndex(prints, radius).within(queries)
+    want = {(a, b) for a in range(50) for b in range(50) if (int(queries[a]) ^ int(prints[b])).bit_count() <= radius}
     assert set(zip(q.tolist(), i.tolist())) == want
 
 
@@ -273,3 +285,37 @@ def test_op10_mined_rules_match_a_scan(spark, sf):
     for p, r in got.items():
         if r["rule"] is None:
             assert (r["verdict"] == "block") == any(x <= tokens[p] for x in rules)
+            assert r["fired"] == sum(x <= tokens[p] for x in rules)
+
+
+def brute_rules(rows, least, confidence, max_tokens):
+    """Token sets that go with `block` often enough, and no subset of which does."""
+    seen = defaultdict(lambda: [0, 0])
+    for tokens, verdict in rows:
+        for n in range(1, min(len(tokens), max_tokens or 99) + 1):
+            for own in combinations(sorted(tokens), n):
+                seen[own][0] += 1
+                seen[own][1] += verdict == "block"
+    good = {frozenset(k) for k, (n, b) in seen.items() if b >= least and b / n >= confidence}
+    return {x for x in good if not any(y < x for y in good)}
+
+
+@pytest.mark.parametrize("max_tokens", [None, 1, 2])
+def test_op10_miner_equals_brute_force(spark, max_tokens):
+    rng = np.random.default_rng(4)
+    rows = []
+    for _ in range(300):
+        tokens = sorted({f"t{int(x)}" for x in rng.integers(0, 9, 5)})
+        block = {"t1", "t2"} <= set(tokens) or {"t3", "t4", "t5"} <= set(tokens) or "t8" in tokens and rng.random() < 0.95
+        rows.append((tokens, "block" if block else "allow"))
+    rows += [(["rare"], "block")] * 4 + [(["often"], "block")] * 5
+    given = spark.createDataFrame([*rows, (None, "block"), (["x"], None)], "tokens array<string>, verdict string")
+    got = {frozenset(r["tokens"]) for r in urlrules.mine_rules(given, min_support=0.001, max_tokens=max_tokens).collect()}
+    assert got == brute_rules(rows, 5, 0.9, max_tokens)
+    assert frozenset(["often"]) in got and frozenset(["rare"]) not in got
+
+
+def test_op10_odd_rows(spark):
+    rows = [(1, None, 1), (None, "http://x.com/de/1", 2), (1, "http://x.com/de/1", 3), (1, "http://x.com/de/1", 3), (2, "", 4), (3, "http://" + "a" * 70_000 + ".org/x", 5), (4, None, 6)]
+    got = urlrules.judge_urls(spark.createDataFrame(rows, "page_id long, url string, host int")).collect()
+    assert sorted(((r["page_id"], r["rule"], r["verdict"]) for r in got), key=repr) == sorted([(1, None, "allow"), (None, "com/de/", "block"), (1, "com/de/", "block"), (1, "com/de/", "block"), (2, None, "allow"), (3, "org/", "allow"), (4, None, "allow")], key=repr)

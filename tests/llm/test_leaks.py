@@ -32,7 +32,6 @@ def test_documents_shorter_than_the_item(spark):
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
     marked = spark.createDataFrame([(i, " ".join(w)) for i, w in items.items()], "item_id long, text string")
     got = {(r["doc_id"], r["item_id"]): (r["similarity"], r["start_word"], r["n_words"]) for r in decontam.contaminated(docs, marked).collect()}
-    assert len(short) > 40 and short <= got.keys() <= want.keys()
-    assert len(got) >= 0.95 * len(want)
+    assert len(short) > 40 and short <= got.keys() == want.keys()
     assert all(s == want[p] for p, (s, _, _) in got.items())
     assert all(got[d, i][1:] == (0, len(texts[d].split())) for d, i in short)
