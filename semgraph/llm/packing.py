@@ -77,7 +77,7 @@ class ShardIndex:
         sizes = np.array([len(t) for t, _ in counted], np.int64)
         lengths = np.array([len(x) for x in ids], np.float64)
         term, tf = np.concatenate([t for t, _ in counted]), np.concatenate([c for _, c in counted]).astype(np.float32)
-        doc = np.repeat(np.arange(self.n, dtype=np.int32), sizes)
+        doc = np.repeat(np.arange(self.n), sizes)
         in_shard = np.bincount(term, minlength=1)
         idf = inverse_frequency(in_shard, self.n) if idf is None else idf
         weight = bm25_weights(tf, lengths[doc], lengths.mean() if mean is None else mean, idf[term])
@@ -98,10 +98,10 @@ class ShardIndex:
         terms, weight = self.own_terms[self.own[i] : self.own[i + 1]], self.own_weight[self.own[i] : self.own[i + 1]]
         if self.query_terms and len(terms) > self.query_terms:
             terms = terms[np.argpartition(weight, -self.query_terms)[-self.query_terms :]]
-        spans = [slice(self.at[t], self.at[t + 1]) for t in terms]
-        if not spans:
-            return np.zeros(self.n)
-        return np.bincount(np.concatenate([self.doc[s] for s in spans]), np.concatenate([self.weight[s] for s in spans]), self.n)
+        first = self.at[terms]
+        n = self.at[terms.astype(np.int64) + 1] - first
+        spot = np.arange(n.sum()) + np.repeat(first - (np.cumsum(n) - n), n)
+        return np.bincount(self.doc[spot], self.weight[spot], self.n)
 
 
 def pack_shard(ids: list[np.ndarray], window: int, idf: np.ndarray | None = None, mean: float | None = None, query_terms: int | None = None) -> Iterator[list[tuple[int, int, int]]]:
@@ -256,7 +256,7 @@ def dealt_by_key(table: DataFrame, idf: np.ndarray, mean: float, dtype: str, par
     return placed.repartitionById(n, "part").sortWithinPartitions("key", "tie", "doc_id").select("doc_id", "ids")
 
 
-def pack_documents(docs: DataFrame, tokenizer: str, *, window: int = 2048, end_id: int = 1, ranks: str | None = None, pattern: str | None = None, shard_tokens: int = 1_000_000, shard_docs: int = 1024, query_terms: int | None = None, partitions: int | None = None, with_ids: bool = False, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def pack_documents(docs: DataFrame, tokenizer: str, *, window: int = 2048, end_id: int = 1, ranks: str | None = None, pattern: str | None = None, shard_tokens: int = 500_000, shard_docs: int = 512, query_terms: int | None = None, partitions: int | None = None, with_ids: bool = False, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """A row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids if asked).
 
     A document is its ids and end_id; a null or empty text is end_id alone. Repeated rows are packed each.
