@@ -9,9 +9,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from semgraph.components.flood import flood, start_state
-from semgraph.components.result import ComponentResult, canonical_labels
+from semgraph.components.result import SMALL, ComponentResult, canonical_labels, renamed
 from semgraph.components.star import label_star_contraction
 from semgraph.model import SemanticGraph
+from semgraph.operators.hotjoin import join_unique
 from semgraph.operators.sweep import split_by_degree
 from semgraph.session import drop_staged, stage_table
 from semgraph.sources.layouts import with_layout
@@ -77,7 +78,10 @@ def label_three_phase(g: SemanticGraph, *, hub_mode: str = "joint", top: int = 1
         leader = pairs.select(F.col("src").alias("label"), F.col("dst").alias("leader"))
     marks.append(time.time())
     if relabel == "join":
-        out = labels.join(leader, "label", "left").select("vid", F.coalesce("leader", "label").alias("component"))
+        labels = stage_table(labels.withColumnRenamed("label", "component"), "partial")
+        sizes = labels.groupBy("component").agg(F.count(F.lit(1)).alias("n"))
+        names = sizes.join(leader.withColumnRenamed("label", "component"), "component", "left").select("component", F.coalesce("leader", "component").alias("name"), "n")
+        out = renamed(labels, stage_table(names, "names"))
     else:
         own = labels.select("label").distinct().join(leader, "label", "left").select(F.coalesce("leader", "label").alias("vid")).distinct()
         found, more = flood(arcs, start_state(g.vertices, own), overrun=False, log=log)
@@ -93,7 +97,9 @@ def label_hook_shortcut(edges: DataFrame, max_rounds: int = 60) -> ComponentResu
     ends = edges.select(F.col("src").alias("vid")).union(edges.select("dst")).distinct()
     parent = stage_table(ends.select("vid", F.col("vid").alias("parent")), "parent")
     log = []
-    for round_ in range(1, max_rounds + 1):
+    for round_ in range(1, max_rounds + 2):
+        if round_ > max_rounds:
+            raise RuntimeError(f"roots still hook after {max_rounds} rounds")
         p, q = parent.toDF("src", "ps"), parent.toDF("dst", "pd")
         meet = stage_table(edges.join(p, "src").join(q, "dst").filter("ps <> pd").select(F.greatest("ps", "pd").alias("vid"), F.least("ps", "pd").alias("low")).groupBy("vid").agg(F.min("low").alias("low")), "meet")
         n = meet.count()
@@ -102,13 +108,15 @@ def label_hook_shortcut(edges: DataFrame, max_rounds: int = 60) -> ComponentResu
             break
         parent = stage_table(parent.join(meet, "vid", "left").select("vid", F.coalesce("low", "parent").alias("parent")), "parent")
         while True:
-            up = parent.toDF("parent", "grand")
-            jumped = stage_table(parent.join(up, "parent").selectExpr("vid", "grand AS to", "grand <> parent AS moved"), "parent")
-            still = jumped.filter("moved").isEmpty()
-            drop_staged(parent)
-            parent = jumped.select("vid", F.col("to").alias("parent"))
-            if still:
+            # a parent of many children is looked up once, and only those whose parent moves are written
+            used = parent.groupBy("parent").agg(F.count(F.lit(1)).alias("n"))
+            up = stage_table(used.join(parent.toDF("parent", "grand"), "parent").select("parent", "n", "grand"), "up")
+            if up.filter("grand <> parent").isEmpty():
                 break
+            jumped = stage_table(join_unique(parent, up, ["parent"], "n", small=SMALL).select("vid", F.col("grand").alias("parent")), "parent")
+            drop_staged(parent)
+            drop_staged(up)
+            parent = jumped
     return ComponentResult(parent.select("vid", F.col("parent").alias("component")), len(log), log=log)
 
 
@@ -143,11 +151,13 @@ def union_find(pairs) -> dict[int, int]:
 
 
 def label_serial(edges: DataFrame, limit: int = 2_000_000) -> ComponentResult:
-    """Baseline: sequential union-find on the driver; refuses more than `limit` edges."""
-    spark, n = edges.sparkSession, edges.count()
+    """Baseline: sequential union-find on the driver; refuses more than `limit` different edges."""
+    spark = edges.sparkSession
+    once = stage_table(edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).filter("a is not null").distinct(), "edges")
+    n = once.count()
     if n > limit:
         raise ValueError(f"{n} edges are more than {limit}")
-    root = union_find((r[0], r[1]) for r in edges.select("src", "dst").toLocalIterator())
+    root = union_find((r[0], r[1]) for r in once.toLocalIterator())
     table = pa.table({"vid": pa.array(root.keys(), pa.int64()), "component": pa.array(root.values(), pa.int64())})
     return ComponentResult(spark.createDataFrame(table), 1)
 

@@ -7,6 +7,12 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from semgraph.operators.hotjoin import join_unique
+from semgraph.session import stage_table
+
+#: Lookups of labels of at most this many rows (two numbers each) are broadcast.
+SMALL = 200_000
+
 
 @dataclass
 class ComponentResult:
@@ -19,10 +25,19 @@ class ComponentResult:
     log: list[dict] = field(default_factory=list)
 
 
-def canonical_labels(labels: DataFrame) -> DataFrame:
+def renamed(labels: DataFrame, names: DataFrame, small: int = SMALL) -> DataFrame:
+    """labels(vid, component) with each component replaced by its name in names(component, name, n), all given.
+
+    n is the component's size. One component may hold most of the vertices: no task gets all of them.
+    """
+    return join_unique(labels, names, ["component"], "n", small=small).select("vid", F.col("name").alias("component"))
+
+
+def canonical_labels(labels: DataFrame, small: int = SMALL) -> DataFrame:
     """Every component renamed to its least vertex."""
-    least = labels.groupBy("component").agg(F.min("vid").alias("least"))
-    return labels.join(least, "component").select("vid", F.col("least").alias("component"))
+    labels = stage_table(labels, "labels")
+    least = labels.groupBy("component").agg(F.min("vid").alias("name"), F.count(F.lit(1)).alias("n"))
+    return renamed(labels, stage_table(least, "least"), small)
 
 
 def component_sizes(labels: DataFrame) -> DataFrame:

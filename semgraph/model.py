@@ -7,19 +7,24 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Codes per type slot of a quad code; the reverse slot has one more value, for null.
+#: Codes per type slot of a quad code; the forward and reverse slots have one more value, for null.
 SLOT = 1 << 14
 
 
 def quad_code(t_src: Column, t_fwd: Column, t_rev: Column, t_dst: Column) -> Column:
-    """One long for (tail type, forward type, reverse type or null, head type)."""
-    parts = [t_src, t_fwd, F.coalesce(t_rev + 1, F.lit(0)), t_dst]
+    """One long for (tail type, forward type or null, reverse type or null, head type)."""
+    parts = [t_src, F.coalesce(t_fwd + 1, F.lit(0)), F.coalesce(t_rev + 1, F.lit(0)), t_dst]
     code = F.lit(0).cast("long")
     for p in parts:
         code = code * SLOT + p.cast("long")
     return code
 
 
+def quad_of(t_src: int, t_fwd: int | None, t_rev: int | None, t_dst: int) -> int:
+    """The same code of plain values."""
+    return ((t_src * SLOT + (0 if t_fwd is None else t_fwd + 1)) * SLOT + (0 if t_rev is None else t_rev + 1)) * SLOT + t_dst
+
+
 @dataclass
 class SemanticGraph:
     """vertices(vid) and arcs(src, dst, ...); an undirected edge is two arcs of one eid."""

@@ -7,7 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from semgraph.model import SLOT, SemanticGraph
+from semgraph.model import SemanticGraph, quad_of
 from semgraph.operators.walks import Arc, Walk
 from semgraph.session import stage_table
 
@@ -41,8 +41,7 @@ def _ordered(target: list[Arc]) -> list[tuple[Arc, bool]]:
 
 
 def _quad(arc: Arc) -> int:
-    _, _, ts, tf, tr, td = arc
-    return ((ts * SLOT + tf) * SLOT + (0 if tr is None else tr + 1)) * SLOT + td
+    return quad_of(*arc[2:])
 
 
 def _able(g: SemanticGraph, target: list[Arc]) -> dict[int, DataFrame]:

@@ -1,30 +1,38 @@
 """Walk-driven matching through a layered graph.
 
 Layer i holds the arcs with the walk's i-th quadruple whose tail is a head of layer i - 1. Arcs are first cut
-down to the walk's quadruples; stages are unrolled a few at a time into one plan, then staged.
+down to the walk's quadruples. Where at most SMALL are left, one task does all stages (local_layers.py); else
+stages are unrolled a few at a time into one plan, then staged.
 """
 
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from semgraph.model import SemanticGraph
+from semgraph.operators import local_layers
 from semgraph.operators.typefilter import typed_edges
 from semgraph.operators.walks import Arc, Walk, as_frame, concat_tours, euler_tour, random_walk_of
-from semgraph.session import stage_table
+from semgraph.session import drop_staged, stage_table
+
+
+#: Arcs (rows of four numbers) that one task may hold.
+SMALL = 2_000_000
 
 
 @dataclass
 class Layers:
-    """arcs(stage, src, dst, eid) of a walk of `length` arcs."""
+    """arcs(stage, src, dst, eid) of a walk of `length` arcs; `small` if one task may hold them all."""
 
     arcs: DataFrame
     walk: Walk
     length: int
+    small: bool = False
 
     def stage_sizes(self) -> DataFrame:
         """stage, arcs, active (distinct heads) of the stages that have any."""
@@ -45,13 +53,22 @@ def _active(arcs: DataFrame, column: str) -> DataFrame:
     return arcs.select(F.col(column).alias("vid")).distinct()
 
 
-def layered_matches(g: SemanticGraph, walk: Walk, *, prefilter: bool = True, prune: str = "none", checkpoint_every: int = 6) -> Layers:
-    """All layers; stops early when no vertex is active."""
+def layered_matches(g: SemanticGraph, walk: Walk, *, prefilter: bool = True, prune: str = "none", checkpoint_every: int = 6, small: int = SMALL) -> Layers:
+    """All layers; stops early when no vertex is active.
+
+    Equal parallel arcs count each, for their eids differ. If at most `small` typed arcs are left, one task makes
+    the layers; small=0 always takes the distributed way, which gives the same.
+    """
     spark, quads = g.arcs.sparkSession, walk.quads()
     typed = g.arcs
     if prefilter and walk.arcs:
-        typed = typed_edges(g, as_frame(spark, walk.arcs), method="isin")
-    typed = stage_table(typed.select("src", "dst", "eid", "quad").distinct(), "typed")
+        typed = typed_edges(g, as_frame(spark, walk.arcs))
+    typed = stage_table(typed.select("src", "dst", "eid", "quad"), "typed")
+    if small and typed.count() <= small:
+        arcs = stage_table(local_layers.forward(typed, quads), "layers")
+        drop_staged(typed)
+        out = Layers(arcs, walk, len(quads), arcs.count() <= small)
+        return prune_backward(out, checkpoint_every) if prune == "backward" else out
     done: list[DataFrame] = []
     active = None
     for begin in range(0, len(quads), checkpoint_every):
@@ -80,6 +97,8 @@ def layered_matches(g: SemanticGraph, walk: Walk, *, prefilter: bool = True, pru
 
 def prune_backward(layers: Layers, checkpoint_every: int = 6) -> Layers:
     """Only the arcs that lie on a complete walk: a full reducer from the last row."""
+    if layers.small:
+        return Layers(stage_table(local_layers.prune(layers.arcs, layers.length), "pruned"), layers.walk, layers.length, True)
     kept, need = [], None
     group: list[DataFrame] = []
     for i in range(layers.length - 1, -1, -1):
@@ -117,6 +136,12 @@ def count_matches(layers: Layers, checkpoint_every: int = 6) -> int:
     return int(paths.agg(F.sum("n")).first()[0] or 0)
 
 
+def _found(layers: Layers, paths: DataFrame) -> DataFrame:
+    """Walks of local_layers with the target's arcs beside them."""
+    names = layers.arcs.sparkSession.createDataFrame([(i, a[0], a[1]) for i, a in enumerate(layers.walk.arcs)], "pos int, target_src long, target_dst long")
+    return stage_table(paths.join(F.broadcast(names), "pos").select("match", "pos", "target_src", "target_dst", "src", "dst", "eid", "score"), "match")
+
+
 def _rows(spark, layers: Layers, paths: list[list[tuple[int, int, int]]]) -> DataFrame:
     """match, pos, target_src, target_dst, src, dst, eid."""
     flat = [(m, i, a[0], a[1], *arc) for m, path in enumerate(paths) for i, (a, arc) in enumerate(zip(layers.walk.arcs, path))]
@@ -124,8 +149,10 @@ def _rows(spark, layers: Layers, paths: list[list[tuple[int, int, int]]]) -> Dat
 
 
 def extract_match(layers: Layers, *, starts: str = "first", limit: int = 1) -> DataFrame:
-    """The first `limit` walks by the least vertex at each step, from the least start or from all starts."""
+    """The first `limit` walks by the least arc (src, dst, eid) at each step, from the least start or from all starts."""
     spark = layers.arcs.sparkSession
+    if layers.small:
+        return _found(layers, local_layers.first_walks(layers.arcs, layers.length, starts, limit)).drop("score")
     pruned = prune_backward(layers)
     paths = None
     for i in range(layers.length):
@@ -138,7 +165,7 @@ def extract_match(layers: Layers, *, starts: str = "first", limit: int = 1) -> D
         else:
             tip = paths.select(F.col("dst").alias("src"), "path")
             grown = step.join(tip, "src").select("dst", F.array_append("path", F.struct("src", "dst", "eid")).alias("path"))
-        grown = grown.orderBy(F.transform("path", lambda x: F.struct(x["dst"], x["eid"]))).limit(limit)
+        grown = grown.orderBy("path").limit(limit)
         paths = stage_table(grown, "paths") if i % 8 == 7 else grown
     if paths is None:
         return _rows(spark, layers, [])
@@ -146,21 +173,38 @@ def extract_match(layers: Layers, *, starts: str = "first", limit: int = 1) -> D
     return _rows(spark, layers, found[:limit])
 
 
-def extract_best(layers: Layers, beam: int = 4) -> tuple[DataFrame, int]:
-    """The walk of most target revisits mapped alike, less conflicts, by a beam of `beam` per (stage, vertex)."""
+def revisits(stage: int, names: list[int], seen: Column, head: Column) -> Column:
+    """The default measure of closeness: a target vertex met again counts 1 if its image is the last one, else -1;
+    a new one counts -1 if its image is taken."""
+    earlier = [j for j in range(stage + 1) if names[j] == names[stage + 1]]
+    if earlier:
+        return F.when(seen[earlier[-1]] == head, 1).otherwise(-1)
+    return F.when(F.array_contains(seen, head), -1).otherwise(0)
+
+
+def extract_best(layers: Layers, beam: int = 4, metric: Callable[[int, list[int], Column, Column], Column] | None = None) -> tuple[DataFrame, int]:
+    """The walk of the highest score by a beam of `beam` per (stage, vertex), and the score; ties by vertices.
+
+    metric(stage, names, seen, head) is what the stage's arc adds to the score: names are the target's vertices
+    along the walk, seen the images of names[0] to names[stage], head the image of names[stage + 1]. The
+    default is revisits().
+    """
     spark, names = layers.arcs.sparkSession, layers.walk.vertices()
+    if layers.small and metric is None:
+        rows = _found(layers, local_layers.best_walk(layers.arcs, names, beam))
+        top = rows.agg(F.max("score")).first()[0]
+        return rows.drop("score"), int(top or 0)
+    metric = metric or revisits
     pruned = prune_backward(layers)
     paths = None
     for i in range(layers.length):
         step = pruned.arcs.filter(F.col("stage") == i).select("src", "dst", "eid")
         if paths is None:
-            grown = step.select("dst", F.array("src", "dst").alias("seen"), F.array(F.struct("src", "dst", "eid")).alias("path"), F.lit(0).alias("score"))
-            if names[0] == names[1]:
-                grown = grown.withColumn("score", F.when(F.col("seen")[0] == F.col("dst"), 1).otherwise(-1))
+            grown = step.select("dst", F.array("src", "dst").alias("seen"), F.array(F.struct("src", "dst", "eid")).alias("path"))
+            grown = grown.withColumn("score", metric(0, names, F.slice("seen", 1, 1), F.col("dst")).cast("long"))
         else:
             tip = paths.select(F.col("dst").alias("src"), "seen", "path", "score")
-            earlier = [j for j in range(i + 1) if names[j] == names[i + 1]]
-            gain = F.when(F.col("seen")[earlier[-1]] == F.col("dst"), 1).otherwise(-1) if earlier else F.when(F.array_contains("seen", F.col("dst")), -1).otherwise(0)
+            gain = metric(i, names, F.col("seen"), F.col("dst"))
             grown = step.join(tip, "src").select("dst", F.array_append("seen", F.col("dst")).alias("seen"), F.array_append("path", F.struct("src", "dst", "eid")).alias("path"), (F.col("score") + gain).alias("score"))
         order = F.row_number().over(Window.partitionBy("dst").orderBy(F.desc("score"), F.col("seen")))
         grown = grown.withColumn("place", order).filter(F.col("place") <= beam).drop("place")
@@ -182,6 +226,12 @@ def match_quality(match: DataFrame, target: list[Arc]) -> DataFrame:
     return vertices.join(edges, "match").select("match", "consistent_vertices", "conflicting_vertices", "distinct_edges", "covered_arcs", exact.alias("exact"))
 
 
+def match_conflicts(match: DataFrame) -> DataFrame:
+    """match, target, images, distinct: the vertices that each target vertex was mapped to, in order, and how many."""
+    ends = match.select("match", F.col("target_src").alias("target"), F.col("src").alias("v")).union(match.select("match", "target_dst", "dst"))
+    return ends.groupBy("match", "target").agg(F.sort_array(F.collect_set("v")).alias("images")).withColumn("distinct", F.size("images"))
+
+
 @dataclass
 class Match:
     rows: DataFrame
@@ -190,12 +240,16 @@ class Match:
     typed_arcs: int
     seconds: dict[str, float]
 
+    def filter_share(self) -> float:
+        """The part of the time that the compound type filter takes."""
+        return self.seconds["filter"] / max(sum(self.seconds.values()), 1e-9)
+
 
 def find_subgraph(g: SemanticGraph, target: list[Arc], *, walk: str = "euler", length: int = 120, repeats: int = 2, seed: int = 42, max_edges: int = 10**7, best: bool = False) -> Match | None:
     """Walk, filter, layers, extraction, quality; None if the filter leaves more than max_edges arcs."""
     spark, marks = g.arcs.sparkSession, [time.time()]
     way = {"euler": lambda: euler_tour(target), "random": lambda: random_walk_of(target, length, seed), "concat": lambda: concat_tours(target, repeats, seed)}[walk]()
-    typed = stage_table(typed_edges(g, as_frame(spark, target), method="isin"), "typed")
+    typed = stage_table(typed_edges(g, as_frame(spark, target)), "typed")
     n = typed.count()
     marks.append(time.time())
     if n > max_edges:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from semgraph.model import SemanticGraph
 from semgraph.operators.traverse import expand_shell
-from semgraph.session import stage_table
+from semgraph.session import drop_staged, stage_table
 
 SMALL = 100_000
 
@@ -25,23 +25,38 @@ class STResult:
 
 
 class _Side:
+    """One end's shells. What is seen is their union; nothing is rewritten, but now and then shells are folded."""
+
+    FOLD = 12
+
     def __init__(self, vid: int, arcs: DataFrame):
         spark = arcs.sparkSession
         self.arcs = arcs
         self.shells = [spark.createDataFrame([(vid, None)], "vid long, parent long")]
         self.sizes = [1]
-        self.seen = self.shells[0]
+        self.folded, self.since = None, self.shells[:]
 
     @property
     def visited(self) -> int:
         return sum(self.sizes)
 
+    def seen(self) -> DataFrame:
+        out = self.since[0] if self.folded is None else self.folded
+        for shell in self.since[self.folded is None :]:
+            out = out.union(shell)
+        return out
+
     def grow(self) -> DataFrame:
         top = self.shells[-1]
-        shell = stage_table(expand_shell(self.arcs, F.broadcast(top) if self.sizes[-1] <= SMALL else top, self.seen), "shell")
+        shell = stage_table(expand_shell(self.arcs, F.broadcast(top) if self.sizes[-1] <= SMALL else top, self.seen()), "shell")
         self.shells.append(shell)
         self.sizes.append(shell.count())
-        self.seen = stage_table(self.seen.union(shell), "seen")
+        self.since.append(shell)
+        if len(self.since) >= self.FOLD:
+            old, self.folded = self.folded, stage_table(self.seen(), "seen")
+            self.since = []
+            if old is not None:
+                drop_staged(old)
         return shell
 
     def chain(self, vid: int) -> list[int]:
@@ -51,6 +66,10 @@ class _Side:
             out.append(shell.filter(F.col("vid") == out[-1]).first()["parent"])
         return out
 
+    def drop(self) -> None:
+        for staged in [*self.shells[1:], *([self.folded] if self.folded is not None else [])]:
+            drop_staged(staged)
+
 
 def st_connect(g: SemanticGraph, s: int, t: int, *, balance: str = "visited", directed: bool = False, max_rounds: int | None = None, want_path: bool = True) -> STResult:
     """Whole levels, from the side that balance names (fewer visited, smaller frontier, or in turn; ties to t).
@@ -61,7 +80,7 @@ def st_connect(g: SemanticGraph, s: int, t: int, *, balance: str = "visited", di
         return STResult(0, [s], 1, 1, 0)
     arcs = stage_table(g.arcs.select("src", "dst").distinct(), "arcs")
     back = arcs.select(F.col("dst").alias("src"), F.col("src").alias("dst")) if directed else arcs
-    a, b, rounds = _Side(s, arcs), _Side(t, back), 0
+    a, b, rounds, distance, path = _Side(s, arcs), _Side(t, back), 0, None, None
     while max_rounds is None or rounds < max_rounds:
         pick = {"visited": lambda: a.visited < b.visited, "frontier": lambda: a.sizes[-1] < b.sizes[-1], "alternate": lambda: rounds % 2 == 1}[balance]()
         one, other = (a, b) if pick else (b, a)
@@ -71,10 +90,13 @@ def st_connect(g: SemanticGraph, s: int, t: int, *, balance: str = "visited", di
         if meet is not None:
             distance = len(a.shells) + len(b.shells) - 2
             path = a.chain(meet)[::-1] + b.chain(meet)[1:] if want_path else None
-            return STResult(distance, path, a.visited, b.visited, rounds)
+            break
         if not one.sizes[-1]:
             break
-    return STResult(None, None, a.visited, b.visited, rounds)
+    for side in (a, b):
+        side.drop()
+    drop_staged(arcs)
+    return STResult(distance, path, a.visited, b.visited, rounds)
 
 
 def st_one_sided(g: SemanticGraph, s: int, t: int, max_rounds: int | None = None) -> STResult:
@@ -122,33 +144,57 @@ def adjacency(arcs: DataFrame, limit: int = 5_000_000) -> dict[int, list[int]]:
     return out
 
 
-def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int | None = None) -> DataFrame:
+def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int | None = None, *, sided: int = 2) -> DataFrame:
     """s, t, distance, visited_s, visited_t of many pairs in shared rounds; distance null if unconnected.
 
-    State is keyed by pair and side; in each round every open pair expands its side of fewer vertices.
-    Rounds go on until no pair is open; if max_rounds is reached before, a RuntimeError says so.
+    State is keyed by pair and side; in each round every open pair expands its side of fewer vertices (ties to
+    t), or with sided=1 the side of s alone. A round writes what it finds and counts; nothing is rewritten but
+    every dozen rounds. Rounds go on until no pair is open; if max_rounds is reached before, a RuntimeError says so.
     """
     arcs = stage_table(g.arcs.select("src", "dst").distinct(), "arcs")
-    pairs = pairs.select("s", "t").distinct()
-    seen = pairs.select("s", "t", F.lit(0).alias("side"), F.col("s").alias("vid"), F.lit(0).alias("depth")).union(pairs.select("s", "t", F.lit(1), "t", F.lit(0)))
-    seen = stage_table(seen, "seen")
-    done = stage_table(pairs.filter("s = t").select("s", "t", F.lit(0).alias("distance")), "done")
+    pairs = stage_table(pairs.select("s", "t").distinct(), "pairs")
+    first = pairs.select("s", "t", F.lit(0).alias("side"), F.col("s").alias("vid"), F.lit(0).alias("depth"))
+    seen = [stage_table(first.union(pairs.select("s", "t", F.lit(1), "t", F.lit(0))) if sided == 2 else first, "seen")]
+    counts = stage_table(pairs.select("s", "t", F.lit(1).cast("long").alias("ns"), F.lit(sided - 1).cast("long").alias("nt"), F.lit(0).alias("ds"), F.lit(0).alias("dt")), "counts")
+    done = [stage_table(pairs.filter("s = t").select("s", "t", F.lit(0).alias("distance")), "done")]
     open_ = stage_table(pairs.filter("s <> t"), "open")
-    rounds = 0
+    rounds, key = 0, ["s", "t", "side", "vid"]
     while not open_.isEmpty():
         if max_rounds is not None and rounds >= max_rounds:
             raise RuntimeError(f"pairs are open after {max_rounds} rounds")
         rounds += 1
-        sizes = seen.join(open_, ["s", "t"], "left_semi").groupBy("s", "t").agg(F.count(F.when(F.col("side") == 0, 1)).alias("ns"), F.count(F.when(F.col("side") == 1, 1)).alias("nt"), F.max(F.when(F.col("side") == 0, F.col("depth"))).alias("ds"), F.max(F.when(F.col("side") == 1, F.col("depth"))).alias("dt"))
-        turn = sizes.select("s", "t", F.when(F.col("ns") < F.col("nt"), 0).otherwise(1).alias("side"), F.when(F.col("ns") < F.col("nt"), F.col("ds")).otherwise(F.col("dt")).alias("depth"))
-        top = seen.join(turn, ["s", "t", "side", "depth"])
-        heads = arcs.join(top.withColumnRenamed("vid", "src"), "src").select("s", "t", "side", F.col("dst").alias("vid"), (F.col("depth") + 1).alias("depth")).distinct()
-        new = stage_table(heads.join(seen.select("s", "t", "side", "vid"), ["s", "t", "side", "vid"], "left_anti"), "new")
-        other = seen.select("s", "t", (1 - F.col("side")).alias("side"), "vid", F.col("depth").alias("far"))
-        met = new.join(other, ["s", "t", "side", "vid"]).groupBy("s", "t").agg(F.min(F.col("depth") + F.col("far")).cast("int").alias("distance"))
-        done = stage_table(done.union(met), "done")
-        seen = stage_table(seen.union(new.select("s", "t", "side", "vid", "depth")), "seen")
-        grew = new.select("s", "t").distinct()
-        open_ = stage_table(open_.join(grew, ["s", "t"], "left_semi").join(done, ["s", "t"], "left_anti"), "open")
-    visited = seen.groupBy("s", "t").agg(F.count(F.when(F.col("side") == 0, 1)).alias("visited_s"), F.count(F.when(F.col("side") == 1, 1)).alias("visited_t"))
-    return pairs.join(done, ["s", "t"], "left").join(visited, ["s", "t"])
+        s_turn = (F.col("ns") < F.col("nt")) | F.lit(sided == 1)
+        turn = counts.join(open_, ["s", "t"], "left_semi").select("s", "t", F.when(s_turn, 0).otherwise(1).alias("side"), F.when(s_turn, F.col("ds")).otherwise(F.col("dt")).alias("depth"))
+        whole = _all(seen)
+        tails = whole.join(turn, ["s", "t", "side", "depth"])
+        heads = arcs.join(tails.withColumnRenamed("vid", "src"), "src").select("s", "t", "side", F.col("dst").alias("vid"), (F.col("depth") + 1).alias("depth")).distinct()
+        new = stage_table(heads.join(whole.select(*key), key, "left_anti"), "new")
+        if sided == 2:
+            other = whole.select("s", "t", (1 - F.col("side")).alias("side"), "vid", F.col("depth").alias("far"))
+            met = new.join(other, key).groupBy("s", "t").agg(F.min(F.col("depth") + F.col("far")).cast("int").alias("distance"))
+        else:
+            met = new.filter("vid = t").select("s", "t", "depth").withColumnRenamed("depth", "distance")
+        met = stage_table(met, "done")
+        done.append(met)
+        seen.append(new)
+        if len(seen) > 12:
+            folded = stage_table(_all(seen), "seen")
+            for old in seen:
+                drop_staged(old)
+            seen = [folded]
+        grew = new.groupBy("s", "t").agg(F.count(F.when(F.col("side") == 0, 1)).alias("ms"), F.count(F.when(F.col("side") == 1, 1)).alias("mt"))
+        more = stage_table(grew, "grew")
+        held = counts.join(more, ["s", "t"], "left").na.fill(0, ["ms", "mt"])
+        counts, before = stage_table(held.select("s", "t", (F.col("ns") + F.col("ms")).alias("ns"), (F.col("nt") + F.col("mt")).alias("nt"), (F.col("ds") + (F.col("ms") > 0).cast("int")).alias("ds"), (F.col("dt") + (F.col("mt") > 0).cast("int")).alias("dt")), "counts"), counts
+        drop_staged(before)
+        still = open_.join(more.select("s", "t"), ["s", "t"], "left_semi").join(met, ["s", "t"], "left_anti")
+        open_, before = stage_table(still, "open"), open_
+        drop_staged(before)
+    return pairs.join(_all(done), ["s", "t"], "left").join(counts, ["s", "t"]).select("s", "t", "distance", F.col("ns").alias("visited_s"), F.col("nt").alias("visited_t"))
+
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for more in parts[1:]:
+        out = out.union(more)
+    return out

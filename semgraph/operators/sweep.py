@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -36,7 +37,7 @@ def cover(g: SemanticGraph, spec: SearchSpec, admission: Admission = Admission.E
             arcs = g.arcs.join(marks, "src", "left").na.fill(1, ["low"])
             g = SemanticGraph(g.vertices, arcs)
             inner = spec.order
-            spec = SearchSpec(spec.on_root, spec.on_tree, spec.on_other, spec.admit, lambda: F.struct("low", inner()), spec.fork, spec.reads_head)
+            spec = replace(spec, order=lambda: F.struct(F.col("low"), inner().alias("inner")))
         for roots in queue:
             parts.append(traverse(g, roots, spec, admission, max_rounds=max_rounds, state=parts[-1].state if parts else None))
     parts.append(traverse(g, g.vertices, spec, admission, max_rounds=max_rounds, state=parts[-1].state if parts else None))

@@ -19,16 +19,16 @@ def both_ways(target: DataFrame) -> DataFrame:
     return target.select(*TYPES).unionByName(turned)
 
 
-def typed_edges(g: SemanticGraph, target: DataFrame, *, method: str = "auto", undirected: bool = False) -> DataFrame:
+def typed_edges(g: SemanticGraph, target: DataFrame, *, method: str = "auto", undirected: bool = False, hub_mode: str = "joint") -> DataFrame:
     """Arcs of g that match a quadruple of the target; a null reverse type matches null only.
 
     isin: a literal list of quad codes, pushed to the scan. broadcast: a semi join on the four types.
-    traverse: every arc is looked at when its tail is discovered. nested: every pair is compared (baseline).
+    traverse: a cover from the hubs on looks at every arc once, when its tail is discovered. nested: every pair is compared (baseline).
     A target has at most thousands of arcs, so its quadruples may be sent to every task.
     """
     quads = (both_ways(target) if undirected else target.select(*TYPES)).distinct()
     if method == "auto":
-        method = "isin" if "quad" in g.arcs.columns and quads.count() <= LITERALS and quads.filter("t_fwd is null").isEmpty() else "broadcast"
+        method = "isin" if "quad" in g.arcs.columns and quads.count() <= LITERALS else "broadcast"
     if method == "isin":
         from semgraph.model import quad_code
 
@@ -44,7 +44,7 @@ def typed_edges(g: SemanticGraph, target: DataFrame, *, method: str = "auto", un
     if method == "traverse":
         from semgraph.operators.sweep import cover
 
-        found = cover(g, SearchSpec(), Admission.EITHER, hub_mode="none", max_rounds=1)
+        found = cover(g, SearchSpec(), Admission.BOTH, hub_mode=hub_mode)
         seen = found.tree_arcs.unionByName(found.other_arcs).drop("round", "low")
         return seen.join(F.broadcast(q), [seen[c].eqNullSafe(q[f"q_{c}"]) for c in TYPES], "left_semi")
     raise ValueError(method)

@@ -9,9 +9,9 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from semgraph.model import SLOT, SemanticGraph
+from semgraph.model import SemanticGraph, quad_of
 
-Arc = tuple[int, int, int, int, int | None, int]  # src, dst, t_src, t_fwd, t_rev, t_dst
+Arc = tuple[int, int, int, int | None, int | None, int]  # src, dst, t_src, t_fwd, t_rev, t_dst
 _COLUMNS = ["src", "dst", "t_src", "t_fwd", "t_rev", "t_dst"]
 
 
@@ -40,7 +40,7 @@ class Walk:
         return cls([tuple(r) for r in df.orderBy("pos").select(*_COLUMNS).collect()])
 
     def quads(self) -> list[int]:
-        return [((t * SLOT + f) * SLOT + (0 if r is None else r + 1)) * SLOT + d for _, _, t, f, r, d in self.arcs]
+        return [quad_of(*types) for _, _, *types in self.arcs]
 
     def vertices(self) -> list[int]:
         return [a[0] for a in self.arcs] + [self.arcs[-1][1]] if self.arcs else []
@@ -116,7 +116,8 @@ def cut_target(g: SemanticGraph, root: int | None = None, edges: int = 20, shape
     """The first `edges` undirected edges of one search from the root, as arc pairs.
 
     search: level by level in order of id (on a hub this is a star); star: the root's own edges; path: one
-    neighbour at a time, never turning back. Reads only the arcs of the vertices it visits.
+    neighbour at a time, never turning back. A level has at most `edges` vertices; its arcs are ordered where
+    they are, and only as many as can be taken reach the driver.
     """
     cols = [*_COLUMNS, "eid"]
     if root is None:
@@ -124,7 +125,11 @@ def cut_target(g: SemanticGraph, root: int | None = None, edges: int = 20, shape
     chosen: dict[int, tuple] = {}
     level, seen = [root], {root}
     while level and len(chosen) < edges:
-        rows = sorted((tuple(r) for r in g.arcs.filter(F.col("src").isin(level[:200])).select(*cols).orderBy("src", "dst", "eid").limit(50 * edges).collect()), key=lambda r: (level.index(r[0]), r[1], r[-1]))
+        # an edge is taken from its first end, so a level gives at most 2 * edges + 1 of them to look at
+        place = {v: i for i, v in enumerate(level)}
+        tails = g.arcs.sparkSession.createDataFrame(list(place.items()), "src long, place int")
+        fresh = g.arcs.join(F.broadcast(tails), "src").filter(~F.col("eid").isin(list(chosen))) if chosen else g.arcs.join(F.broadcast(tails), "src")
+        rows = [tuple(r)[1:] for r in fresh.select("place", *cols).orderBy("place", "dst", "eid").limit(2 * edges + 1 if shape != "path" else 10**5).collect()]
         heads = []
         for r in rows:
             if r[-1] not in chosen and len(chosen) < edges and (shape != "path" or (not heads and r[1] not in seen)):

@@ -11,7 +11,7 @@ from semgraph.model import SLOT, SemanticGraph
 from semgraph.operators import exact, layered, stconn, sweep, typefilter, walks
 from semgraph.operators.traverse import Admission, SearchSpec, bfs_levels, random_walks, reach_by_type, traverse
 from semgraph.plans import relational
-from semgraph.sources.generate import POWERLAW_1024, draw_sql, powerlaw_edges, uniform_random
+from semgraph.sources.generate import POWERLAW_1024, draw, draw_sql, powerlaw, powerlaw_edges, uniform_random
 from semgraph.sources.views import VIEWS, plain_sql, run_sql, typed_graph, typed_sql, view_graph
 from semgraph.streaming import events
 
@@ -27,8 +27,11 @@ def _add(name: str, run, sql: str | None = None) -> None:
 # components
 
 
+_NEAR_VEC = f"SELECT vec_id * 16 + 12 AS a, near * 16 + 12 AS b FROM ({relational.SQL['q_matrix_cosine']})"
+
+
 def _arcs_cte(view: str) -> str:
-    text = plain_sql(VIEWS[view])
+    text = _NEAR_VEC if view == "near_vec" else plain_sql(VIEWS[view])
     return f"edges AS MATERIALIZED ({text}), arcs AS MATERIALIZED (SELECT a, b FROM edges UNION ALL SELECT b, a FROM edges)"
 
 
@@ -55,7 +58,7 @@ _METHODS = {
     "serial": {"method": "serial"},
     "auto": {"method": "auto"},
 }
-_RUNS = [("trade", ("overrun", "three_phase", "hook", "star", "propagate", "serial")), ("sparse", ("overrun", "overrun_max", "overrun_degree", "three_phase_search", "three_phase_chunked", "three_phase_array", "star", "auto")), ("geo", ("overrun", "three_phase", "hook")), ("turns", ("star", "auto")), ("copies", ("overrun", "star")), ("urgent", ("three_phase", "overrun")), ("rf", ("hook",)), ("customer_chain", ("star", "overrun"))]
+_RUNS = [("trade", ("overrun", "three_phase", "hook", "star", "propagate", "serial")), ("sparse", ("overrun", "overrun_max", "overrun_degree", "three_phase_search", "three_phase_chunked", "three_phase_array", "star", "auto")), ("geo", ("overrun", "three_phase", "hook")), ("turns", ("star", "auto")), ("copies", ("overrun", "star")), ("urgent", ("three_phase", "overrun")), ("rf", ("hook",)), ("customer_chain", ("star", "overrun")), ("page_link", ("overrun", "three_phase", "star", "auto")), ("near_vec", ("star",))]
 
 
 def _components(view: str, **options):
@@ -108,15 +111,66 @@ _add("search_test_only_hops", _test_only, f"""WITH RECURSIVE {_arcs_cte("order_p
 
 def _cover(mode: str):
     def run(spark, sf):
-        g = view_graph(spark, sf, "hub")
-        state = sweep.cover(g, SearchSpec(admit=lambda: F.lit(False)), Admission.EITHER, hub_mode=mode, top=2).state
-        return state.select("vid").agg(F.count(F.lit(1)).alias("reached"), F.count_distinct("vid").alias("vertices"))
+        found = sweep.cover(view_graph(spark, sf, "hub"), SearchSpec(), hub_mode=mode, top=2)
+        roots = found.state.groupBy(F.col("depth").alias("at")).agg(F.count(F.lit(1)).alias("n")).select(F.lit("depth").alias("what"), "at", "n")
+        arcs = [df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(what).alias("what"), F.lit(0).alias("at"), "n") for what, df in (("tree", found.tree_arcs), ("other", found.other_arcs))]
+        return roots.union(arcs[0]).union(arcs[1])
 
     return run
 
 
+def _cover_sql(mode: str) -> str:
+    """Depths from the roots that the mode starts from, tree arcs (one for each vertex that is no root) and the rest.
+
+    serial: the second hub is a root of its own only if the first did not reach it.
+    """
+    top = "SELECT a AS vid FROM arcs GROUP BY a ORDER BY count(*) DESC, a LIMIT {}"
+    start = {"none": "SELECT DISTINCT a AS vid FROM arcs"}.get(mode, top.format(1 if mode == "serial" else 2))
+    return f"""WITH RECURSIVE {_arcs_cte('hub')}, start AS MATERIALIZED ({start}),
+        d(vid, depth) USING KEY (vid) AS (
+            SELECT vid, 0 FROM start
+            UNION
+            SELECT x.b, min(d.depth) + 1 FROM d JOIN arcs x ON x.a = d.vid LEFT JOIN recurring.d r ON r.vid = x.b WHERE r.vid IS NULL GROUP BY x.b),
+        every AS (SELECT DISTINCT a AS vid FROM arcs),
+        s AS MATERIALIZED (SELECT every.vid, coalesce(d.depth, 0) AS depth FROM every LEFT JOIN d USING (vid))
+        SELECT 'depth' AS what, depth AS at, count(*) AS n FROM s GROUP BY 2
+        UNION ALL SELECT 'tree', 0, count(*) FROM s WHERE depth > 0
+        UNION ALL SELECT 'other', 0, (SELECT count(*) FROM arcs) - (SELECT count(*) FROM s WHERE depth > 0)"""
+
+
 for _mode in ("serial", "joint", "recursive", "none"):
-    _add(f"cover_{_mode}_hub", _cover(_mode), f"WITH {_arcs_cte('hub')} SELECT count(DISTINCT a) AS reached, count(DISTINCT a) AS vertices FROM arcs")
+    _add(f"cover_{_mode}_hub", _cover(_mode), _cover_sql(_mode))
+
+
+def _either_true(spark, sf):
+    g = typed_graph(spark, sf)
+    return traverse(g, _first(g), SearchSpec(admit=lambda: F.col("t_fwd").isin(*_SOME)), Admission.EITHER, max_rounds=3).state.select("vid", "depth")
+
+
+def _either_sql() -> str:
+    """Heads that are new, or met by an arc that passes the test, are searched from again; the last round counts."""
+    text = f"WITH {_TYPED}, v0 AS (SELECT min(a) AS vid, 0 AS depth FROM every), f0 AS (SELECT vid FROM v0)"
+    for i in (1, 2, 3):
+        text += f""", f{i} AS MATERIALIZED (SELECT DISTINCT b AS vid FROM every JOIN f{i - 1} ON a = vid WHERE b NOT IN (SELECT vid FROM v{i - 1}) OR t_fwd IN ({', '.join(map(str, _SOME))})),
+            v{i} AS MATERIALIZED (SELECT vid, {i} AS depth FROM f{i} UNION ALL SELECT vid, depth FROM v{i - 1} WHERE vid NOT IN (SELECT vid FROM f{i}))"""
+    return f"{text} SELECT vid, depth FROM v3"
+
+
+_add("search_either_true", _either_true, _either_sql())
+
+
+def _path_counts(spark, sf):
+    g = view_graph(spark, sf, "order_part")
+    spec = SearchSpec(on_root={"paths": F.lit(1).cast("long")}, on_tree={"paths": F.col("paths"), "parents": F.col("src")}, on_discover={"weight": F.col("paths") * F.col("depth")}, merge={"paths": F.sum, "parents": F.count_distinct})
+    return traverse(g, _first(g), spec, max_rounds=4).state.select("vid", "depth", "paths", F.coalesce("parents", F.lit(0)).cast("long").alias("parents"), F.col("weight").cast("long").alias("weight"))
+
+
+_add("search_merge_paths", _path_counts, f"""WITH RECURSIVE {_arcs_cte("order_part")},
+        d(vid, depth, paths, parents) USING KEY (vid) AS (
+            SELECT min(a), 0, CAST(1 AS BIGINT), CAST(0 AS BIGINT) FROM arcs
+            UNION
+            SELECT x.b, min(d.depth) + 1, CAST(sum(d.paths) AS BIGINT), count(DISTINCT x.a) FROM d JOIN arcs x ON x.a = d.vid LEFT JOIN recurring.d r ON r.vid = x.b WHERE r.vid IS NULL AND d.depth < 4 GROUP BY x.b)
+        SELECT vid, depth, paths, parents, paths * depth AS weight FROM d""")
 
 
 def _flow_walks(spark, sf):
@@ -157,12 +211,30 @@ for _method in ("isin", "broadcast", "nested", "traverse"):
     _add(f"typed_edges_{_method}", _typed_query(_method), _MATCHED)
 _add("q_typed_nested", _typed_query("nested"), _MATCHED)
 _add("typed_quad_counts", lambda spark, sf: typefilter.quad_counts(typed_graph(spark, sf), walks.as_frame(spark, coarse_walk().arcs)), f"WITH {_TYPED} SELECT t_src, t_fwd, t_rev, t_dst, count(*) AS arcs FROM every WHERE (t_src, t_fwd, t_rev, t_dst) IN ({_QUADS}) GROUP BY ALL")
-_add("typed_edges_hundred", lambda spark, sf: typefilter.typed_edges(g := typed_graph(spark, sf, "hundred"), g.arcs.filter("src % 16 = 2").orderBy("src", "dst", "eid").limit(20)).groupBy("t_src", "t_fwd", "t_rev", "t_dst").agg(F.count(F.lit(1)).alias("arcs")))
+_HUNDRED = f"edges AS MATERIALIZED ({plain_sql(typed_sql('hundred'))}), every AS MATERIALIZED (SELECT a, b, t_src, t_fwd, t_rev, t_dst FROM edges UNION ALL SELECT b, a, t_dst, t_rev, t_fwd, t_src FROM edges)"
+_add("typed_edges_hundred", lambda spark, sf: typefilter.typed_edges(g := typed_graph(spark, sf, "hundred"), g.arcs.filter("src % 16 = 2").orderBy("src", "dst", "t_fwd").limit(20)).groupBy("t_src", "t_fwd", "t_rev", "t_dst").agg(F.count(F.lit(1)).alias("arcs")), f"WITH {_HUNDRED}, t AS (SELECT t_src, t_fwd, t_rev, t_dst FROM every WHERE a % 16 = 2 ORDER BY a, b, t_fwd LIMIT 20) SELECT t_src, t_fwd, t_rev, t_dst, count(*) AS arcs FROM every WHERE (t_src, t_fwd, t_rev, t_dst) IN (SELECT * FROM t) GROUP BY ALL")
+#: Some quadruples of edges that have a meaning in one direction only, and one that has both.
+_ONE_WAY = [(70, 8270, None, 6967), (6967, None, 8270, 70), (79, 7879, 7879, 8384)]
+
+
+def _nullsafe(method: str):
+    def run(spark, sf):
+        target = walks.as_frame(spark, [(i, i + 1, *q) for i, q in enumerate(_ONE_WAY)])
+        return typefilter.typed_edges(typed_graph(spark, sf, "one_way"), target, method=method).select("src", "dst", "t_fwd", "t_rev")
+
+    return run
+
+
+_null_match = " OR ".join(" AND ".join(f"{c} IS NOT DISTINCT FROM {'NULL' if v is None else v}" for c, v in zip(typefilter.TYPES, q)) for q in _ONE_WAY)
+_null_sql = f"WITH edges AS MATERIALIZED ({plain_sql(typed_sql('one_way'))}), every AS MATERIALIZED (SELECT a, b, t_src, t_fwd, t_rev, t_dst FROM edges UNION ALL SELECT b, a, t_dst, t_rev, t_fwd, t_src FROM edges) SELECT a AS src, b AS dst, t_fwd, t_rev FROM every WHERE {_null_match}"
+_add("typed_edges_nullsafe", _nullsafe("auto"), _null_sql)
+_add("typed_edges_nullsafe_join", _nullsafe("broadcast"), _null_sql)
 _add("typed_subgraph_size", lambda spark, sf: spark.createDataFrame([(typefilter.typed_subgraph(typed_graph(spark, sf), walks.as_frame(spark, coarse_walk().arcs), max_edges=10)[0],)], "arcs long"), f"WITH {_TYPED} SELECT count(*) AS arcs FROM every WHERE (t_src, t_fwd, t_rev, t_dst) IN ({_QUADS})")
 
 
 def _layers_sql(prune: bool) -> str:
-    out = f"WITH {_TYPED}, s AS MATERIALIZED (SELECT DISTINCT a, b, t_src, t_fwd, t_rev, t_dst FROM every)"
+    # equal parallel edges are edges of their own
+    out = f"WITH {_TYPED}, s AS MATERIALIZED (SELECT a, b, t_src, t_fwd, t_rev, t_dst FROM every)"
     for i, (t, f, h) in enumerate(STEPS):
         active = f" AND a IN (SELECT b FROM l{i - 1})" if i else ""
         out += f", l{i} AS MATERIALIZED (SELECT a, b FROM s WHERE t_src = {t} AND t_fwd = {f} AND t_rev = {f} AND t_dst = {h}{active})"
@@ -173,8 +245,8 @@ def _layers_sql(prune: bool) -> str:
     return out
 
 
-def _layers(spark, sf, prune="none"):
-    return layered.layered_matches(typed_graph(spark, sf), coarse_walk(), prune=prune)
+def _layers(spark, sf, prune="none", small=layered.SMALL):
+    return layered.layered_matches(typed_graph(spark, sf), coarse_walk(), prune=prune, small=small)
 
 
 def _stage_rows(letter: str) -> str:
@@ -187,14 +259,18 @@ _add("layered_edges", lambda spark, sf: _layers(spark, sf).arcs.select("stage",
 _add("layered_active_rows", lambda spark, sf: _layers(spark, sf).active_rows().groupBy("stage").agg(F.count(F.lit(1)).alias("active")), f"{_layers_sql(False)} SELECT 0 AS stage, count(DISTINCT a) AS active FROM l0 UNION ALL " + " UNION ALL ".join(f"SELECT {i + 1} AS stage, count(DISTINCT b) AS active FROM l{i} HAVING count(*) > 0" for i in range(len(STEPS))))
 _CHAIN = " ".join(f"JOIN l{i} ON l{i}.a = l{i - 1}.b" for i in range(1, len(STEPS)))
 _add("match_count", lambda spark, sf: spark.createDataFrame([(layered.count_matches(_layers(spark, sf)),)], "walks long"), f"{_layers_sql(False)} SELECT count(*) AS walks FROM l0 {_CHAIN}")
-_add("walks_by_join", lambda spark, sf: exact.walks_by_join(SemanticGraph((g := typed_graph(spark, sf)).vertices, g.arcs.select("src", "dst", "quad", "eid").distinct()), coarse_walk()), f"{_layers_sql(False)} SELECT l0.a AS v0, {', '.join(f'l{i}.b AS v{i + 1}' for i in range(len(STEPS)))} FROM l0 {_CHAIN}")
+_add("walks_by_join", lambda spark, sf: exact.walks_by_join(typed_graph(spark, sf), coarse_walk()), f"{_layers_sql(False)} SELECT l0.a AS v0, {', '.join(f'l{i}.b AS v{i + 1}' for i in range(len(STEPS)))} FROM l0 {_CHAIN}")
 
 
 def _match_first(spark, sf):
     return layered.extract_match(_layers(spark, sf), starts="all").select("pos", "src", "dst")
 
 
-_add("match_first", _match_first)
+_FIRST = ", ".join(f"p{i}.a, p{i}.b" for i in range(len(STEPS)))
+_PICKED = " ".join(f"JOIN p{i} ON p{i}.a = p{i - 1}.b" for i in range(1, len(STEPS)))
+_add("match_first", _match_first, f"{_layers_sql(True)}, best AS MATERIALIZED (SELECT {', '.join(f'p{i}.a AS a{i}, p{i}.b AS b{i}' for i in range(len(STEPS)))} FROM p0 {_PICKED} ORDER BY {_FIRST} LIMIT 1) " + " UNION ALL ".join(f"SELECT {i} AS pos, a{i} AS src, b{i} AS dst FROM best" for i in range(len(STEPS))))
+_add("layered_stage_sizes_distributed", lambda spark, sf: _layers(spark, sf, small=0).stage_sizes(), f"{_layers_sql(False)} {_stage_rows('l')}")
+_add("layered_pruned_distributed", lambda spark, sf: _layers(spark, sf, "backward", small=0).stage_sizes(), f"{_layers_sql(True)} {_stage_rows('p')}")
 _add("match_best", lambda spark, sf: layered.extract_best(_layers(spark, sf))[0].select("pos", "src", "dst"))
 
 
@@ -212,17 +288,31 @@ _add("match_quality_random", _find("hundred", "search", "random"), None)
 _add("match_quality_concat", _find("coarse", "star", "concat"), None)
 
 
+def _conflicts(spark, sf):
+    """The best match of a 20-edge target by a walk of 120: where the images of a target vertex differ."""
+    g = typed_graph(spark, sf, "coarse")
+    found = layered.find_subgraph(g, walks.cut_target(g, edges=20, shape="search"), walk="random", best=True)
+    return layered.match_conflicts(found.rows).groupBy("distinct").agg(F.count(F.lit(1)).alias("targets"))
+
+
+_add("match_conflicts", _conflicts)
+
+
 def _exact(match):
     def run(spark, sf):
         g = typed_graph(spark, sf, "hundred")
-        target = walks.cut_target(g, edges=4, shape="search")
-        return match(g, target).agg(F.count(F.lit(1)).alias("assignments"))
+        g = SemanticGraph(g.vertices, g.arcs.filter("src <> dst"))
+        return match(g, walks.cut_target(g, edges=3, shape="star")).agg(F.count(F.lit(1)).alias("assignments"))
 
     return run
 
 
-_add("match_exact_star", _exact(exact.match_exact))
-_add("match_branch_bound_star", _exact(exact.match_branch_bound))
+_STAR_SQL = f"""WITH {_HUNDRED}, s AS MATERIALIZED (SELECT DISTINCT a, b, t_src, t_fwd, t_rev, t_dst FROM every),
+    t AS MATERIALIZED (SELECT row_number() OVER (ORDER BY b) AS i, t_src, t_fwd, t_rev, t_dst FROM every WHERE a = (SELECT min(a) FROM every) ORDER BY b LIMIT 3),
+    m AS MATERIALIZED (SELECT i, a, b FROM s JOIN t USING (t_src, t_fwd, t_rev, t_dst))
+    SELECT count(*) AS assignments FROM m x JOIN m y ON x.i = 1 AND y.i = 2 AND y.a = x.a AND y.b <> x.b JOIN m z ON z.i = 3 AND z.a = x.a AND z.b <> x.b AND z.b <> y.b"""
+_add("match_exact_star", _exact(exact.match_exact), _STAR_SQL)
+_add("match_branch_bound_star", _exact(exact.match_branch_bound), _STAR_SQL)
 
 
 def _tour(spark, sf):
@@ -255,7 +345,62 @@ def _distance_sql(n: int) -> str:
 
 
 _add("st_distance_pairs", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf)).select("s", "t", "distance"), _distance_sql(6))
-_add("st_visited_counts", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf)).select("s", "t", "visited_s", "visited_t"))
+_add("st_one_sided_pairs", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf), sided=1).select("s", "t", "distance"), _distance_sql(6))
+
+
+def _meet_sql(arcs: str, pairs: str) -> str:
+    """Distances and visited counts: levels from both ends of each pair, then the sides taken in turn by size."""
+    return f"""WITH RECURSIVE {arcs}, pairs AS MATERIALIZED ({pairs}),
+        ends AS MATERIALIZED (SELECT s AS v FROM pairs UNION SELECT t FROM pairs),
+        d(v, vid, depth) USING KEY (v, vid) AS (
+            SELECT v, v, 0 FROM ends
+            UNION
+            SELECT d.v, x.b, min(d.depth) + 1 FROM d JOIN arcs x ON x.a = d.vid LEFT JOIN recurring.d r ON r.v = d.v AND r.vid = x.b WHERE r.vid IS NULL GROUP BY d.v, x.b),
+        size AS MATERIALIZED (SELECT v, depth, CAST(sum(count(*)) OVER (PARTITION BY v ORDER BY depth) AS BIGINT) AS n FROM d GROUP BY v, depth),
+        far AS MATERIALIZED (SELECT pairs.s, pairs.t, d.depth AS distance FROM pairs LEFT JOIN d ON d.v = pairs.s AND d.vid = pairs.t),
+        turn(s, t, ds, dt) AS (
+            SELECT s, t, 0, 0 FROM pairs
+            UNION ALL
+            SELECT w.s, w.t, CASE WHEN a.n < b.n THEN ds + 1 ELSE ds END, CASE WHEN a.n < b.n THEN dt ELSE dt + 1 END
+            FROM turn w JOIN far f ON f.s = w.s AND f.t = w.t JOIN size a ON a.v = w.s AND a.depth = ds JOIN size b ON b.v = w.t AND b.depth = dt
+            WHERE ds + dt < coalesce(distance, 1000000)),
+        last AS (SELECT s, t, max(ds) AS ds, max(dt) AS dt FROM turn GROUP BY s, t)
+        SELECT l.s, l.t, f.distance, (SELECT max(n) FROM size WHERE v = l.s AND depth <= l.ds) AS visited_s, (SELECT max(n) FROM size WHERE v = l.t AND depth <= l.dt) AS visited_t
+        FROM last l JOIN far f ON f.s = l.s AND f.t = l.t"""
+
+
+_COP_PAIRS = f"WITH v AS (SELECT DISTINCT o_custkey * 16 + 1 AS vid FROM orders) {_PAIRS.format(n=6)}"
+_add("st_visited_counts", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf)).select("s", "t", "visited_s", "visited_t"), f"SELECT s, t, visited_s, visited_t FROM ({_meet_sql(_arcs_cte('cop'), _COP_PAIRS)})")
+
+#: Pairs on the chain of orders one of which is over 64 apart.
+_LONG = "SELECT CAST({a} AS BIGINT) * 16 + 2 AS s, CAST({a} + {d} AS BIGINT) * 16 + 2 AS t"
+_FAR = " UNION ALL ".join(_LONG.format(a=a, d=d) for a, d in ((0, 68), (200, 3), (400, 1)))
+_add("st_chain_far", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "chain"), spark.sql(_FAR)).select("s", "t", "distance"), f"SELECT s, t, CAST((t - s) // 16 AS INT) AS distance FROM ({_FAR})")
+
+#: Sizes of the uniform random graphs of the size sweep, all of mean degree 8, and the pairs asked for on each.
+SWEEP, SWEEP_PAIRS = (1 << 10, 1 << 11, 1 << 12), 20
+
+
+def sweep_pairs(spark, n: int, pairs: int = SWEEP_PAIRS) -> DataFrame:
+    i = F.col("id")
+    return spark.range(pairs).select(draw(i, "s42", n).alias("s"), draw(i, "e42", n).alias("t"))
+
+
+def _sweep(spark, sf):
+    out = None
+    for n in SWEEP:
+        found = stconn.st_connect_many(uniform_random(spark, n, 8), sweep_pairs(spark, n)).select(F.lit(n).cast("long").alias("n"), "s", "t", "distance", "visited_s", "visited_t")
+        out = found if out is None else out.union(found)
+    return out
+
+
+def _sweep_sql(n: int) -> str:
+    arcs = f"edges AS MATERIALIZED (SELECT {draw_sql('i', 'a42', n)} AS a, {draw_sql('i', 'b42', n)} AS b FROM range({n * 4}) t(i)), arcs AS MATERIALIZED (SELECT DISTINCT a, b FROM (SELECT a, b FROM edges UNION ALL SELECT b, a FROM edges))"
+    pairs = f"SELECT DISTINCT {draw_sql('i', 's42', n)} AS s, {draw_sql('i', 'e42', n)} AS t FROM range({SWEEP_PAIRS}) t(i)"
+    return f"SELECT CAST({n} AS BIGINT) AS n, s, t, distance, visited_s, visited_t FROM ({_meet_sql(arcs, pairs)})"
+
+
+_add("st_uniform_sweep", _sweep, " UNION ALL ".join(map(_sweep_sql, SWEEP)))
 
 
 def _single(search):
@@ -296,6 +441,13 @@ _add("gen_powerlaw_degrees", lambda spark, sf: powerlaw_edges(spark).groupBy("a"
 _add("gen_uniform_degrees", lambda spark, sf: uniform_random(spark, 4096, 8).arcs.groupBy("src").agg(F.count(F.lit(1)).alias("degree")), f"WITH e AS (SELECT {draw_sql('i', 'a42', 4096)} AS a, {draw_sql('i', 'b42', 4096)} AS b FROM range(16384) t(i)) SELECT src, count(*) AS degree FROM (SELECT a AS src FROM e UNION ALL SELECT b FROM e) GROUP BY 1")
 _add("gen_types_reciprocal", lambda spark, sf: powerlaw_edges(spark).groupBy("t_fwd", "t_rev").agg(F.count(F.lit(1)).alias("n")), f"SELECT CAST(f AS INT) AS t_fwd, CAST(99 - f AS INT) AS t_rev, count(*) AS n FROM (SELECT {draw_sql('i', 't42', 100)} AS f FROM range({sum(a for _, a in POWERLAW_1024)}) t(i)) GROUP BY ALL")
 
+_add("cc_overrun_powerlaw", lambda spark, sf: methods.connected_components(powerlaw(spark), "overrun").labels.select("vid", "component"), f"""WITH RECURSIVE edges AS MATERIALIZED ({_powerlaw_sql()}), arcs AS MATERIALIZED (SELECT a, b FROM edges UNION ALL SELECT b, a FROM edges),
+        cc(vid, component) USING KEY (vid) AS (
+            SELECT v, v FROM range({sum(v for v, _ in POWERLAW_1024)}) t(v)
+            UNION
+            SELECT x.b, min(c.component) FROM cc c JOIN arcs x ON x.a = c.vid JOIN recurring.cc r ON r.vid = x.b WHERE c.component < r.component GROUP BY x.b)
+        SELECT vid, component FROM cc""")
+
 # streaming
 
 _add("stream_tumbling", events.tumbling, "SELECT date_trunc('day', ts) AS start, count(*) AS n FROM events GROUP BY 1")
@@ -309,4 +461,6 @@ _add("stream_typed_filter", lambda spark, sf: events.typed_filter(spark, sf, _WA
 _add("stream_interval_join", events.interval_join, "SELECT c.event_id AS click_id, p.event_id AS purchase_id FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR")
 _add("stream_user_flow", lambda spark, sf: events.user_flow(spark, sf).groupBy("from_type", "to_type").agg(F.count(F.lit(1)).alias("n")), "SELECT a AS from_type, b AS to_type, count(*) AS n FROM (SELECT event_type AS a, lead(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS b FROM events) WHERE b IS NOT NULL GROUP BY ALL")
 _USER_KEY = "SELECT user_id * 16 + 7 AS a, CAST(json_extract_string(props, '$.k') AS BIGINT) * 16 + 8 AS b FROM events WHERE event_type = 'purchase' AND value > 60"
+_LATE = [[(1, "2024-01-01 10:00:00"), (2, "2024-01-03 10:00:00")], [(4, "2024-01-04 12:00:00")], [(3, "2024-01-01 11:00:00"), (5, "2024-01-06 00:00:00")]]
+_add("stream_late_rows", lambda spark, sf: spark.createDataFrame([(events.late_rows(spark, _LATE)[1],)], "dropped long"), "SELECT CAST(1 AS BIGINT) AS dropped")
 _add("stream_components", events.incremental_components, components_sql("geo").replace(plain_sql(VIEWS["geo"]), _USER_KEY))

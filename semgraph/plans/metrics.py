@@ -18,20 +18,24 @@ def timed_run(fn: Callable[[], object]) -> tuple[object, float]:
 
 
 def utilisation(event_log: str | Path, cores: int) -> dict[str, float]:
-    """Busy share of the cores between first and last task, with shuffle and spill bytes, from an event log."""
-    cpu = first = last = shuffled = spilled = 0
+    """Shares of the cores between first and last task, with shuffle and spill bytes, from an event log.
+
+    utilisation is by CPU time, busy by the time that tasks hold a core.
+    """
+    cpu = run = first = last = shuffled = spilled = 0
     for line in Path(event_log).open():
         e = json.loads(line)
         if e["Event"] != "SparkListenerTaskEnd" or not e.get("Task Metrics"):
             continue
         m, t = e["Task Metrics"], e["Task Info"]
-        cpu += m["Executor Run Time"]
+        cpu += m["Executor CPU Time"] / 1e6
+        run += m["Executor Run Time"]
         first = min(first or t["Launch Time"], t["Launch Time"])
         last = max(last, t["Finish Time"])
         shuffled += m["Shuffle Write Metrics"]["Shuffle Bytes Written"]
         spilled += m["Disk Bytes Spilled"]
     wall = max(last - first, 1)
-    return {"utilisation": cpu / (cores * wall), "seconds": wall / 1000, "shuffle_bytes": shuffled, "spill_bytes": spilled}
+    return {"utilisation": cpu / (cores * wall), "busy": run / (cores * wall), "seconds": wall / 1000, "shuffle_bytes": shuffled, "spill_bytes": spilled}
 
 
 def speed_ratio(seconds: dict[str, float], base: str) -> dict[str, float]:
@@ -39,9 +43,12 @@ def speed_ratio(seconds: dict[str, float], base: str) -> dict[str, float]:
 
 
 def predict_visited(n: int, degree: float) -> float:
-    """Vertices that a two-ended search of a uniform random graph visits: both shells of half the path length."""
-    depth = math.log(n) / math.log(degree)
-    return 2 * degree ** (depth / 2)
+    """Vertices that a two-ended search of a uniform random graph visits.
+
+    Whole levels: as many as the path has arcs, shared between the sides, of degree ** level vertices.
+    """
+    levels = math.ceil(math.log(n) / math.log(degree) - 1e-9)
+    return degree ** (levels // 2) + degree ** (levels - levels // 2)
 
 
 def partition_skew(df: DataFrame, *keys: str) -> DataFrame:

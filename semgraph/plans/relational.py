@@ -166,10 +166,8 @@ for _name, _hint in (("inner", None), ("broadcast", "broadcast"), ("merge", "mer
     SQL[f"q_join_{_name}"] = JOIN
 
 for _how in ("left", "right", "full"):
-    QUERIES[f"q_join_{_how}"] = lambda spark, sf, how=_how: load(spark, sf, "orders").filter("o_orderkey % 2 = 0").join(load(spark, sf, "lineitem").filter("l_quantity > 40"), F.col("l_orderkey") == F.col("o_orderkey"), how).groupBy("o_orderkey", "l_orderkey").agg(F.count("l_linenumber").alias("lines"))
-    SQL[f"q_join_{_how}"] = f"SELECT o_orderkey, l_orderkey, count(l_linenumber) AS lines FROM (SELECT * FROM orders WHERE o_orderkey % 2 = 0) {_how} JOIN (SELECT * FROM lineitem WHERE l_quantity > 40) ON l_orderkey = o_orderkey GROUP BY ALL"
-    QUERIES[f"q_join_{_how}_all"] = lambda spark, sf, how=_how: load(spark, sf, "orders").join(load(spark, sf, "lineitem").filter("l_quantity > 40"), F.col("l_orderkey") == F.col("o_orderkey"), how).groupBy("o_orderkey", "l_orderkey").agg(F.count("l_linenumber").alias("lines"))
-    SQL[f"q_join_{_how}_all"] = f"SELECT o_orderkey, l_orderkey, count(l_linenumber) AS lines FROM orders {_how} JOIN (SELECT * FROM lineitem WHERE l_quantity > 40) ON l_orderkey = o_orderkey GROUP BY ALL"
+    QUERIES[f"q_join_{_how}"] = lambda spark, sf, how=_how: load(spark, sf, "orders").join(load(spark, sf, "lineitem").filter("l_quantity > 40"), F.col("l_orderkey") == F.col("o_orderkey"), how).groupBy("o_orderkey", "l_orderkey").agg(F.count("l_linenumber").alias("lines"))
+    SQL[f"q_join_{_how}"] = f"SELECT o_orderkey, l_orderkey, count(l_linenumber) AS lines FROM orders {_how} JOIN (SELECT * FROM lineitem WHERE l_quantity > 40) ON l_orderkey = o_orderkey GROUP BY ALL"
 
 
 @query(f"SELECT src, dst FROM {ARCS} WHERE src IN (SELECT o_orderkey * 16 + 2 FROM orders WHERE o_totalprice > 400000)")
@@ -235,6 +233,39 @@ def q_salted_hub_join(spark, sf):
     return j.groupBy("l_suppkey", "o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("""WITH s AS (SELECT user_id, min(ts) AS f, max(ts) AS l FROM events GROUP BY 1), c AS (SELECT event_id, ts AS f, ts + INTERVAL 30 MINUTE AS l FROM events WHERE event_type = 'purchase')
+    SELECT event_id, count(*) AS spans FROM c JOIN s ON s.f <= c.l AND c.f <= s.l GROUP BY 1""")
+def q_interval_overlap(spark, sf):
+    # spans that overlap: each is entered for every day it touches, and a pair counts on the first day both touch
+    e = load(spark, sf, "events")
+    day = lambda c: F.date_trunc("day", F.col(c))
+    days = lambda a, b: F.explode(F.sequence(day(a), day(b), F.expr("INTERVAL 1 DAY")))
+    spans = e.groupBy("user_id").agg(F.min("ts").alias("f"), F.max("ts").alias("l")).select("user_id", "f", "l", days("f", "l").alias("day"))
+    asked = e.filter("event_type = 'purchase'").select("event_id", F.col("ts").alias("cf"), F.expr("ts + INTERVAL 30 MINUTE").alias("cl")).select("event_id", "cf", "cl", days("cf", "cl").alias("day"))
+    # users of a day are counted by the day's end, so only spans that begin or end in it are compared one by one
+    inside = (F.col("f") < F.col("day")) & (F.col("l") >= F.col("day") + F.expr("INTERVAL 1 DAY"))
+    whole = spans.filter(inside).groupBy("day").agg(F.count(F.lit(1)).alias("whole"))
+    first = day("cf") == F.col("day")
+    sure = asked.filter(first).join(F.broadcast(whole), "day", "left").select("event_id", F.coalesce("whole", F.lit(0)).cast("long").alias("n"))
+    edge = spans.filter(~inside).select("user_id", "f", "l", "day")
+    met = asked.join(edge, "day").filter("f <= cl AND cf <= l").filter(F.greatest(day("cf"), day("f")) == F.col("day"))
+    # a span that crosses the first day whole, but is entered again on the next, was counted as sure
+    again = met.filter(~first & (F.col("f") < day("cf")))
+    return sure.unionByName(met.join(again.select("event_id", "user_id", "day"), ["event_id", "user_id", "day"], "left_anti").groupBy("event_id").agg(F.count(F.lit(1)).alias("n"))).groupBy("event_id").agg(F.sum("n").alias("spans")).filter("spans > 0")
+
+
+@query("SELECT DISTINCT l_partkey AS p FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_totalprice > 400000)")
+def q_bucketed_shell(spark, sf):
+    # one level from a frontier over arcs written in buckets by src: the arcs are not shuffled again
+    import uuid
+
+    name = f"arcs_{uuid.uuid4().hex}"
+    arcs = load(spark, sf, "lineitem").select(F.col("l_orderkey").alias("src"), F.col("l_partkey").alias("dst"))
+    arcs.write.bucketBy(8, "src").sortBy("src").option("path", new_path(spark, name)).saveAsTable(name)
+    frontier = load(spark, sf, "orders").filter("o_totalprice > 400000").select(F.col("o_orderkey").alias("src"))
+    return spark.table(name).join(frontier.hint("merge"), "src", "left_semi").select(F.col("dst").alias("p")).distinct()
+
+
 # aggregation
 
 
@@ -338,6 +369,16 @@ def q_ntile_degree(spark, sf):
     return _degree(spark, sf).select("vid", F.ntile(4).over(w).alias("quartile"), F.round(F.percent_rank().over(w), 9).alias("pr"), F.round(F.cume_dist().over(w), 9).alias("cd"))
 
 
+@query(f"SELECT vid, round(percent_rank() OVER (PARTITION BY kind ORDER BY degree), 9) AS pr FROM {DEGREE}")
+def q_percent_rank(spark, sf):
+    return _degree(spark, sf).select("vid", F.round(F.percent_rank().over(Window.partitionBy("kind").orderBy("degree")), 9).alias("pr"))
+
+
+@query(f"SELECT vid, round(cume_dist() OVER (PARTITION BY kind ORDER BY degree), 9) AS cd FROM {DEGREE}")
+def q_cume_dist(spark, sf):
+    return _degree(spark, sf).select("vid", F.round(F.cume_dist().over(Window.partitionBy("kind").orderBy("degree")), 9).alias("cd"))
+
+
 @query("""SELECT DISTINCT o_custkey, first_value(o_orderkey) OVER w AS f, last_value(o_orderkey) OVER w AS l, nth_value(o_orderkey, 3) OVER w AS n FROM orders
     WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)""")
 def q_first_last_order(spark, sf):
@@ -420,13 +461,13 @@ def q_array_ops(spark, sf):
     return a.select("l_orderkey", F.size("a").cast("long").alias("n"), twice.alias("twice"), F.size(F.filter("a", lambda x: x % 2 == 0)).cast("long").alias("even"), F.element_at("a", 1).alias("first"), F.size(F.array_distinct("a")).cast("long").alias("kinds"))
 
 
-@query("""WITH f AS (SELECT user_id, list(event_type ORDER BY ts, event_id)[1:3] AS w FROM events GROUP BY 1) SELECT x.user_id AS a, y.user_id AS b FROM f x JOIN f y ON x.user_id < y.user_id AND x.w = y.w WHERE x.user_id < 40 AND y.user_id < 40""")
+@query("""WITH f AS (SELECT user_id, list(event_type ORDER BY ts, event_id)[1:3] AS w FROM events GROUP BY 1), first AS (SELECT w FROM f QUALIFY user_id = min(user_id) OVER ())
+    SELECT user_id FROM f JOIN first ON f.w = first.w""")
 def q_walk_isomorphic(spark, sf):
-    f = load(spark, sf, "events").filter("user_id < 40").groupBy("user_id").agg(F.slice(F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))), lambda x: x.event_type), 1, 3).alias("w"))
-    b = f.toDF("b", "wb")
-    # joined by the walk's first type, then compared position by position
-    j = f.join(b, (f["w"][0] == b["wb"][0]) & (f["user_id"] < b["b"]))
-    return j.filter(type_isomorphic(F.col("w"), F.col("wb"))).select(F.col("user_id").alias("a"), "b")
+    # the users whose first steps are type-isomorphic to those of the first user, compared position by position
+    f = load(spark, sf, "events").groupBy("user_id").agg(F.slice(F.transform(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type"))), lambda x: x.event_type), 1, 3).alias("w"))
+    first = f.agg(F.min_by("w", "user_id").alias("first"))  # one row
+    return f.join(F.broadcast(first)).filter(type_isomorphic(F.col("w"), F.col("first"))).select("user_id")
 
 
 @query("""WITH f AS (SELECT user_id, list(event_type ORDER BY ts, event_id)[1:3] AS w FROM events GROUP BY 1)
@@ -466,10 +507,15 @@ _NEAR = """SELECT vec_id, near FROM (SELECT x.vec_id, y.vec_id AS near, row_numb
     FROM embeddings x JOIN embeddings y ON x.label = y.label AND x.vec_id <> y.vec_id) WHERE n = 1"""
 
 
-def _nearest(spark, sf, measure):
+def _nearest(spark, sf, measure, tile: int = 512):
+    # tiles of a label against tiles of it: no label is one task's, and only a best row leaves the partial aggregate
     e = load(spark, sf, "embeddings")
-    o = e.select(F.col("vec_id").alias("near"), "label", F.col("embedding").alias("other"))
-    j = e.join(o, "label").filter("vec_id <> near").withColumn("c", F.round(measure("embedding", "other"), 9))
+    sizes = e.groupBy("label").agg(F.ceil(F.count(F.lit(1)) / tile).cast("int").alias("tiles"))
+    e = e.join(F.broadcast(sizes), "label").withColumn("own", F.pmod(F.xxhash64("vec_id"), F.col("tiles")).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
+    a = e.select("vec_id", "label", "embedding", F.col("own").alias("x"), every.alias("y"))
+    b = e.select(F.col("vec_id").alias("near"), "label", F.col("embedding").alias("other"), F.col("own").alias("y"), every.alias("x"))
+    j = a.join(b, ["label", "x", "y"]).filter("vec_id <> near").withColumn("c", F.round(measure("embedding", "other"), 9))
     return j.groupBy("vec_id").agg(F.min_by("near", F.struct(-F.col("c"), "near")).alias("near"))
 
 
@@ -483,6 +529,11 @@ def q_udf_cosine(spark, sf):
     return _nearest(spark, sf, fn.cosine_udf)
 
 
+@query(_NEAR)
+def q_matrix_cosine(spark, sf):
+    return fn.nearest_by_tiles(load(spark, sf, "embeddings"))
+
+
 # SQL, UDFs
 
 

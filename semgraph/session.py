@@ -1,4 +1,4 @@
-"""Sessions, shared folders and staged tables.
+"""Sessions, the shared folder and staged tables.
 
 Iterative plans are cut by *staged tables*: Parquet written through Spark's commit protocol into the
 folder named by ``spark.checkpoint.dir``. Unlike ``checkpoint()`` the plan is computed once, and unlike a
@@ -23,18 +23,15 @@ def local_session(cores: int | str = 4, **conf: str) -> SparkSession:
         "spark.ui.enabled": "false",
         "spark.driver.host": "127.0.0.1",
         "spark.driver.memory": "6g",
+        "spark.checkpoint.dir": "file://" + tempfile.mkdtemp(prefix="semgraph-"),
     }
     return SparkSession.builder.master(f"local[{cores}]").config(map=base | conf).getOrCreate()
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder shared by driver and executors; a temporary one only where the session names none."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or where it is unset one in the warehouse."""
     named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-    return "file://" + os.path.join(tempfile.gettempdir(), "checkpoints", spark.sparkContext.applicationId)
+    return (named or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/staged").rstrip("/")
 
 
 def new_path(spark: SparkSession, name: str) -> str:
@@ -50,7 +47,7 @@ def stage_table(df: DataFrame, name: str = "stage") -> DataFrame:
 
 
 def drop_staged(df: DataFrame) -> None:
-    """Delete the folder behind a staged table that nothing reads any more."""
+    """Delete the folders behind staged tables that nothing reads any more; other inputs are left alone."""
     spark = df.sparkSession
     home = shared_dir(spark)
     jvm = spark.sparkContext._jvm

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from semgraph.components.methods import label_hook_shortcut
-from semgraph.session import new_path, stage_table
+from semgraph.session import new_path
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int | None = None) -> DataFrame:
@@ -89,19 +89,40 @@ def user_flow(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def incremental_components(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(vid, component) of user-key edges, kept up to date batch by batch: old labels are edges like any other."""
-    held: dict[str, DataFrame] = {}
-
-    def merge(df: DataFrame, batch: int) -> None:
-        edges = df.select(F.col("a").alias("src"), F.col("b").alias("dst"))
-        if "labels" in held:
-            edges = edges.union(held["labels"].select(F.col("vid").alias("src"), F.col("component").alias("dst")))
-        held["labels"] = stage_table(label_hook_shortcut(edges).labels, "labels")
-
+    """(vid, component) of user-key edges, kept up to date batch by batch."""
     k = F.get_json_object("props", "$.k").cast("long")
     s = event_stream(spark, sf_dir).filter("event_type = 'purchase' AND value > 60").select((F.col("user_id") * 16 + 7).alias("a"), (k * 16 + 8).alias("b"))
-    s.writeStream.foreachBatch(merge).trigger(availableNow=True).option("checkpointLocation", new_path(spark, "components-checkpoint")).start().awaitTermination()
-    return held["labels"] if "labels" in held else spark.createDataFrame([], "vid long, component long")
+    return run_components(s, new_path(spark, "components"))
+
+
+def run_components(edges: DataFrame, home: str) -> DataFrame:
+    """Labels of a stream of edges (a, b): old labels are edges like any other.
+
+    Both the checkpoint and the labels after each batch are under `home`, so a run that is started again there
+    goes on from what it had; a batch that is done again writes over its own labels.
+    """
+    spark = edges.sparkSession
+    schema = "vid long, component long, batch long"
+
+    def merge(df: DataFrame, batch: int) -> None:
+        new = df.select(F.col("a").alias("src"), F.col("b").alias("dst"))
+        old = _latest(spark, home, schema, batch)
+        if old is not None:
+            new = new.union(old.select(F.col("vid").alias("src"), F.col("component").alias("dst")))
+        label_hook_shortcut(new).labels.withColumn("batch", F.lit(batch).cast("long")).write.mode("overwrite").parquet(f"{home}/labels/{batch:09d}")
+
+    edges.writeStream.foreachBatch(merge).trigger(availableNow=True).option("checkpointLocation", f"{home}/checkpoint").start().awaitTermination()
+    found = _latest(spark, home, schema)
+    return spark.createDataFrame([], "vid long, component long") if found is None else found.select("vid", "component")
+
+
+def _latest(spark: SparkSession, home: str, schema: str, before: int | None = None) -> DataFrame | None:
+    """The labels after the last batch, or after the last one before a given batch."""
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{home}/labels")
+    fs = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    names = sorted(s.getPath().getName() for s in fs.listStatus(path)) if fs.exists(path) else []
+    names = [n for n in names if before is None or int(n) < before]
+    return spark.read.schema(schema).parquet(f"{home}/labels/{names[-1]}") if names else None
 
 
 def late_rows(spark: SparkSession, batches: list[list[tuple]], delay: str = "1 hour") -> tuple[DataFrame, int]:

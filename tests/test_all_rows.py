@@ -6,7 +6,7 @@ import pytest
 from semgraph.plans import catalog
 
 
-@pytest.mark.parametrize("name", ["q_walk_classes", "q_join_left_all", "q_join_right_all", "q_join_full_all"])
+@pytest.mark.parametrize("name", ["q_walk_classes", "q_join_left", "q_join_right", "q_join_full", "q_walk_isomorphic"])
 def test_all_rows(spark, sf, name):
     con = duckdb.connect()
     for t in ("orders", "lineitem", "events"):

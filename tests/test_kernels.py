@@ -161,7 +161,8 @@ def test_cut_target_is_a_star_on_a_hub(spark):
 
 
 def test_measures(spark):
-    assert 100 < metrics.predict_visited(32768, 8) < 1000
+    # whole levels: five a side for 4e9 vertices of degree 10, three and two for 2**15 of degree 8
+    assert metrics.predict_visited(4 * 10**9, 10) == 200_000 and metrics.predict_visited(1 << 15, 8) == 8**3 + 8**2
     assert metrics.project_cost(11.0, 1, 1e9, 1e12, 8, 8000) == pytest.approx(11.0)
     skew = metrics.partition_skew(spark.createDataFrame([(1,), (1,), (2,)], "k long"), "k").first()
     assert skew["largest"] == 2 and metrics.round_log(spark, [{"round": 1, "changed": 3}]).count() == 1
