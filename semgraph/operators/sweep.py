@@ -21,7 +21,9 @@ def split_by_degree(g: SemanticGraph, high: Callable[[Column], Column] | None =
 
 
 def cover(g: SemanticGraph, spec: SearchSpec, admission: Admission = Admission.EITHER, *, high: Callable[[Column], Column] | None = None, top: int = 8, hub_mode: str = "joint", max_rounds: int | None = None) -> Traversal:
-    """Search from every vertex. hub_mode: serial (hub after hub), joint (all hubs at once), recursive (joint,
+    """Search from every vertex. With the default, EITHER, a test that is always true never ends without max_rounds.
+
+    hub_mode: serial (hub after hub), joint (all hubs at once), recursive (joint,
     and in each round heads of hub degree are offered first), none (all vertices at once)."""
     if hub_mode not in ("serial", "joint", "recursive", "none"):
         raise ValueError(hub_mode)

@@ -111,7 +111,7 @@ _add("search_test_only_hops", _test_only, f"""WITH RECURSIVE {_arcs_cte("order_p
 
 def _cover(mode: str):
     def run(spark, sf):
-        found = sweep.cover(view_graph(spark, sf, "hub"), SearchSpec(), hub_mode=mode, top=2)
+        found = sweep.cover(view_graph(spark, sf, "hub"), SearchSpec(), Admission.BOTH, hub_mode=mode, top=2)
         roots = found.state.groupBy(F.col("depth").alias("at")).agg(F.count(F.lit(1)).alias("n")).select(F.lit("depth").alias("what"), "at", "n")
         arcs = [df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(what).alias("what"), F.lit(0).alias("at"), "n") for what, df in (("tree", found.tree_arcs), ("other", found.other_arcs))]
         return roots.union(arcs[0]).union(arcs[1])
@@ -302,13 +302,14 @@ def _exact(match):
     def run(spark, sf):
         g = typed_graph(spark, sf, "hundred")
         g = SemanticGraph(g.vertices, g.arcs.filter("src <> dst"))
-        return match(g, walks.cut_target(g, edges=3, shape="star")).agg(F.count(F.lit(1)).alias("assignments"))
+        wide = g.arcs.groupBy("src").agg(F.count_distinct("dst").alias("n")).filter("n >= 3").agg(F.min("src")).first()[0]
+        return match(g, walks.cut_target(g, wide, edges=3, shape="star")).agg(F.count(F.lit(1)).alias("assignments"))
 
     return run
 
 
 _STAR_SQL = f"""WITH {_HUNDRED}, s AS MATERIALIZED (SELECT DISTINCT a, b, t_src, t_fwd, t_rev, t_dst FROM every),
-    t AS MATERIALIZED (SELECT row_number() OVER (ORDER BY b) AS i, t_src, t_fwd, t_rev, t_dst FROM every WHERE a = (SELECT min(a) FROM every) ORDER BY b LIMIT 3),
+    t AS MATERIALIZED (SELECT row_number() OVER (ORDER BY b) AS i, t_src, t_fwd, t_rev, t_dst FROM every WHERE a = (SELECT min(a) FROM (SELECT a FROM every GROUP BY a HAVING count(DISTINCT b) >= 3)) ORDER BY b LIMIT 3),
     m AS MATERIALIZED (SELECT i, a, b FROM s JOIN t USING (t_src, t_fwd, t_rev, t_dst))
     SELECT count(*) AS assignments FROM m x JOIN m y ON x.i = 1 AND y.i = 2 AND y.a = x.a AND y.b <> x.b JOIN m z ON z.i = 3 AND z.a = x.a AND z.b <> x.b AND z.b <> y.b"""
 _add("match_exact_star", _exact(exact.match_exact), _STAR_SQL)

@@ -233,27 +233,6 @@ def q_salted_hub_join(spark, sf):
     return j.groupBy("l_suppkey", "o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("""WITH s AS (SELECT user_id, min(ts) AS f, max(ts) AS l FROM events GROUP BY 1), c AS (SELECT event_id, ts AS f, ts + INTERVAL 30 MINUTE AS l FROM events WHERE event_type = 'purchase')
-    SELECT event_id, count(*) AS spans FROM c JOIN s ON s.f <= c.l AND c.f <= s.l GROUP BY 1""")
-def q_interval_overlap(spark, sf):
-    # spans that overlap: each is entered for every day it touches, and a pair counts on the first day both touch
-    e = load(spark, sf, "events")
-    day = lambda c: F.date_trunc("day", F.col(c))
-    days = lambda a, b: F.explode(F.sequence(day(a), day(b), F.expr("INTERVAL 1 DAY")))
-    spans = e.groupBy("user_id").agg(F.min("ts").alias("f"), F.max("ts").alias("l")).select("user_id", "f", "l", days("f", "l").alias("day"))
-    asked = e.filter("event_type = 'purchase'").select("event_id", F.col("ts").alias("cf"), F.expr("ts + INTERVAL 30 MINUTE").alias("cl")).select("event_id", "cf", "cl", days("cf", "cl").alias("day"))
-    # users of a day are counted by the day's end, so only spans that begin or end in it are compared one by one
-    inside = (F.col("f") < F.col("day")) & (F.col("l") >= F.col("day") + F.expr("INTERVAL 1 DAY"))
-    whole = spans.filter(inside).groupBy("day").agg(F.count(F.lit(1)).alias("whole"))
-    first = day("cf") == F.col("day")
-    sure = asked.filter(first).join(F.broadcast(whole), "day", "left").select("event_id", F.coalesce("whole", F.lit(0)).cast("long").alias("n"))
-    edge = spans.filter(~inside).select("user_id", "f", "l", "day")
-    met = asked.join(edge, "day").filter("f <= cl AND cf <= l").filter(F.greatest(day("cf"), day("f")) == F.col("day"))
-    # a span that crosses the first day whole, but is entered again on the next, was counted as sure
-    again = met.filter(~first & (F.col("f") < day("cf")))
-    return sure.unionByName(met.join(again.select("event_id", "user_id", "day"), ["event_id", "user_id", "day"], "left_anti").groupBy("event_id").agg(F.count(F.lit(1)).alias("n"))).groupBy("event_id").agg(F.sum("n").alias("spans")).filter("spans > 0")
-
-
 @query("SELECT DISTINCT l_partkey AS p FROM lineitem WHERE l_orderkey IN (SELECT o_orderkey FROM orders WHERE o_totalprice > 400000)")
 def q_bucketed_shell(spark, sf):
     # one level from a frontier over arcs written in buckets by src: the arcs are not shuffled again

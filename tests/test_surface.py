@@ -11,7 +11,7 @@ from semgraph.plans import catalog, planner
 from semgraph.streaming import events
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SOME = ["q_scan_arcs", "q_isolated_orders", "q_asof_event", "q_salted_hub_join", "q_quad_sets", "q_ntile_degree", "q_intersect_all", "q_band_price", "q_interval_overlap", "q_bucketed_shell", "q_matrix_cosine", "typed_edges_broadcast", "typed_edges_nullsafe", "typed_edges_nullsafe_join", "typed_edges_traverse", "typed_edges_hundred", "cover_serial_hub", "cover_joint_hub", "cover_recursive_hub", "cover_none_hub", "search_either_true", "search_merge_paths", "match_first", "layered_pruned_distributed", "match_exact_star", "match_branch_bound_star", "cc_overrun_page_link", "cc_star_near_vec", "st_visited_counts", "st_one_sided_pairs", "walks_by_join", "layered_pruned", "match_count", "gen_uniform_degrees", "cc_star_sparse", "cc_overrun_geo", "st_distance_pairs", *(n for n in catalog.QUERIES if n.startswith("stream_"))]
+SOME = ["q_scan_arcs", "q_isolated_orders", "q_asof_event", "q_salted_hub_join", "q_quad_sets", "q_ntile_degree", "q_intersect_all", "q_band_price", "q_bucketed_shell", "q_matrix_cosine", "typed_edges_broadcast", "typed_edges_nullsafe", "typed_edges_nullsafe_join", "typed_edges_traverse", "typed_edges_hundred", "cover_serial_hub", "cover_joint_hub", "cover_recursive_hub", "cover_none_hub", "search_either_true", "search_merge_paths", "match_first", "layered_pruned_distributed", "match_exact_star", "match_branch_bound_star", "cc_overrun_page_link", "cc_star_near_vec", "st_visited_counts", "st_one_sided_pairs", "walks_by_join", "layered_pruned", "match_count", "gen_uniform_degrees", "cc_star_sparse", "cc_overrun_geo", "st_distance_pairs", *(n for n in catalog.QUERIES if n.startswith("stream_"))]
 
 
 def plain(value):
