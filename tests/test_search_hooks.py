@@ -161,6 +161,8 @@ def test_chains_with_deltas_and_folds(spark, options):
 def test_long_paths_fold_their_shells(spark):
     g = undirected(spark, [(i, i + 1) for i in range(26)])
     assert stconn.st_connect(g, 0, 26).distance == 26
+    pairs = spark.createDataFrame([(0, 15), (3, 4), (5, 5)], "s long, t long")
+    assert {r["s"]: r["distance"] for r in stconn.st_connect_many(g, pairs).collect()} == {0: 15, 3: 1, 5: 0}
     directed = SemanticGraph(g.vertices, g.arcs.filter("src < dst"))
     assert stconn.st_connect(directed, 0, 9, directed=True, balance="frontier").distance == 9
     assert stconn.st_connect(directed, 26, 0, directed=True).distance is None
