@@ -5,6 +5,8 @@ from __future__ import annotations
 from collections import defaultdict
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -46,18 +48,21 @@ class _Side:
             out = out.union(shell)
         return out
 
-    def grow(self) -> DataFrame:
+    def grow(self, goal: DataFrame) -> int | None:
+        """Take a level; the least of its vertices that is in goal(vid)."""
         top = self.shells[-1]
         shell = stage_table(expand_shell(self.arcs, F.broadcast(top) if self.sizes[-1] <= SMALL else top, self.seen()), "shell")
+        hits = shell.join(goal.select("vid", F.col("vid").alias("hit")), "vid", "left")
+        size, met = hits.agg(F.count(F.lit(1)), F.min("hit")).first()
         self.shells.append(shell)
-        self.sizes.append(shell.count())
+        self.sizes.append(size)
         self.since.append(shell)
         if len(self.since) >= self.FOLD:
             old, self.folded = self.folded, stage_table(self.seen(), "seen")
             self.since = []
             if old is not None:
                 drop_staged(old)
-        return shell
+        return met
 
     def chain(self, vid: int) -> list[int]:
         """From vid back to this side's end, a row a shell."""
@@ -85,8 +90,7 @@ def st_connect(g: SemanticGraph, s: int, t: int, *, balance: str = "visited", di
         pick = {"visited": lambda: a.visited < b.visited, "frontier": lambda: a.sizes[-1] < b.sizes[-1], "alternate": lambda: rounds % 2 == 1}[balance]()
         one, other = (a, b) if pick else (b, a)
         rounds += 1
-        shell = one.grow()
-        meet = shell.join(other.shells[-1].select("vid"), "vid", "left_semi").agg(F.min("vid").alias("v")).first()["v"]
+        meet = one.grow(other.shells[-1])
         if meet is not None:
             distance = len(a.shells) + len(b.shells) - 2
             path = a.chain(meet)[::-1] + b.chain(meet)[1:] if want_path else None
@@ -104,10 +108,10 @@ def st_one_sided(g: SemanticGraph, s: int, t: int, max_rounds: int | None = None
     if s == t:
         return STResult(0, None, 1, 0, 0)
     a = _Side(s, stage_table(g.arcs.select("src", "dst").distinct(), "arcs"))
-    rounds = 0
+    rounds, goal = 0, g.arcs.sparkSession.createDataFrame([(t,)], "vid long")
     while (max_rounds is None or rounds < max_rounds) and a.sizes[-1]:
         rounds += 1
-        if not a.grow().filter(F.col("vid") == t).isEmpty():
+        if a.grow(goal) is not None:
             return STResult(rounds, None, a.visited, 0, rounds)
     return STResult(None, None, a.visited, 0, rounds)
 
@@ -144,57 +148,135 @@ def adjacency(arcs: DataFrame, limit: int = 5_000_000) -> dict[int, list[int]]:
     return out
 
 
-def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int | None = None, *, sided: int = 2) -> DataFrame:
-    """s, t, distance, visited_s, visited_t of many pairs in shared rounds; distance null if unconnected.
+#: Up to this many arcs (64 MB as two columns of longs) pairs are searched over a broadcast adjacency.
+SMALL_ARCS = 4_000_000
 
-    State is keyed by pair and side; in each round every open pair expands its side of fewer vertices (ties to
-    t), or with sided=1 the side of s alone. A round writes what it finds and counts; nothing is rewritten but
-    every dozen rounds. Rounds go on until no pair is open; if max_rounds is reached before, a RuntimeError says so.
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for more in parts[1:]:
+        out = out.union(more)
+    return out
+
+
+def _held_adjacency(arcs: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted vertex ids, row starts and neighbour positions of arcs whose number the caller has checked.
+
+    Two positions more than ids have no neighbours: they are for ends that no arc meets.
+    """
+    table = arcs.toArrow()
+    src, dst = (table.column(c).to_numpy() for c in ("src", "dst"))
+    ids = np.unique(np.concatenate([src, dst]))
+    tail = np.searchsorted(ids, src)
+    order = np.argsort(tail, kind="stable")
+    return ids, np.searchsorted(tail[order], np.arange(len(ids) + 3)), np.searchsorted(ids, dst)[order].astype(np.int32)
+
+
+def _search_pair(starts: np.ndarray, heads: np.ndarray, ends: tuple[int, int], depth: np.ndarray, sided: int) -> tuple[int | None, int, int]:
+    """Distance and visited counts of one pair of positions; depth (2 x vertices) is -1 and is left so."""
+    tops, levels, sizes, touched, distance = [np.array([e], np.int64) for e in ends], [0, 0], [1, 1], [[], []], None
+    for side, top in enumerate(tops):
+        depth[side, top] = 0
+        touched[side].append(top)
+    while True:
+        side = 0 if sided == 1 or sizes[0] < sizes[1] else 1
+        lo = starts[tops[side]]
+        width = starts[tops[side] + 1] - lo
+        at = np.arange(width.sum()) + np.repeat(lo - (np.cumsum(width) - width), width)
+        new = np.unique(heads[at])
+        new = new[depth[side, new] < 0]
+        if len(new):
+            levels[side] += 1
+            sizes[side] += len(new)
+            depth[side, new] = levels[side]
+            touched[side].append(new)
+            far = depth[1 - side, new]
+            if (far >= 0).any():
+                distance = levels[side] + int(far[far >= 0].min())
+        if distance is not None or not len(new):
+            break
+        tops[side] = new
+    for side in (0, 1):
+        depth[side, np.concatenate(touched[side])] = -1
+    return distance, sizes[0], sizes[1] if sided == 2 else 0
+
+
+def _many_held(arcs: DataFrame, pairs: DataFrame, sided: int) -> DataFrame:
+    spread = arcs.sparkSession.sparkContext.broadcast(_held_adjacency(arcs))
+    drop_staged(arcs)
+
+    def run(batches):
+        ids, starts, heads = spread.value
+        depth = np.full((2, len(ids) + 2), -1, np.int32)
+
+        def place(v, spare):
+            i = int(np.searchsorted(ids, v))
+            return i if i < len(ids) and ids[i] == v else len(ids) + spare
+
+        for batch in batches:
+            out = []
+            for s, t in zip(batch.column("s").to_pylist(), batch.column("t").to_pylist()):
+                if s is None or t is None or s == t:
+                    out.append((0 if s is not None and s == t else None, 1, sided - 1))
+                    continue
+                out.append(_search_pair(starts, heads, (place(s, 0), place(t, 1)), depth, sided))
+            columns = list(zip(*out)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([batch.column("s"), batch.column("t"), pa.array(columns[0], pa.int32()), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.int64())], ["s", "t", "distance", "visited_s", "visited_t"])
+
+    return pairs.mapInArrow(run, "s long, t long, distance int, visited_s long, visited_t long")
+
+
+def st_connect_many(g: SemanticGraph, pairs: DataFrame, max_rounds: int | None = None, *, sided: int = 2, small: int = SMALL_ARCS) -> DataFrame:
+    """s, t, distance, visited_s, visited_t of many pairs; distance null if unconnected.
+
+    In each round every open pair expands its side of fewer vertices (ties to t), or with sided=1 the side of s
+    alone. Rounds go on until no pair is open; if max_rounds is reached before, a RuntimeError says so. Equal pairs are
+    one; a pair with a null end, or an end that no arc meets, is unconnected.
+
+    Up to `small` arcs are broadcast and each task searches its pairs alone. Beyond that, or with max_rounds, all
+    pairs share distributed rounds, keyed by pair and side: a round writes what it finds and the pairs' states; what is seen
+    is rewritten every dozen rounds only. Both give the same.
     """
     arcs = stage_table(g.arcs.select("src", "dst").distinct(), "arcs")
-    pairs = stage_table(pairs.select("s", "t").distinct(), "pairs")
-    first = pairs.select("s", "t", F.lit(0).alias("side"), F.col("s").alias("vid"), F.lit(0).alias("depth"))
-    seen = [stage_table(first.union(pairs.select("s", "t", F.lit(1), "t", F.lit(0))) if sided == 2 else first, "seen")]
-    counts = stage_table(pairs.select("s", "t", F.lit(1).cast("long").alias("ns"), F.lit(sided - 1).cast("long").alias("nt"), F.lit(0).alias("ds"), F.lit(0).alias("dt")), "counts")
-    done = [stage_table(pairs.filter("s = t").select("s", "t", F.lit(0).alias("distance")), "done")]
-    open_ = stage_table(pairs.filter("s <> t"), "open")
-    rounds, key = 0, ["s", "t", "side", "vid"]
-    while not open_.isEmpty():
+    pairs = stage_table(pairs.select("s", "t").distinct().withColumn("pair", F.monotonically_increasing_id()), "pairs")
+    if max_rounds is None and arcs.count() <= small:
+        return _many_held(arcs, pairs.repartition("pair").select("s", "t"), sided)
+    ends = F.explode(F.array(F.struct(F.lit(0).alias("side"), F.col("s").alias("vid")), F.struct(F.lit(1).alias("side"), F.col("t").alias("vid"))))
+    seen = [stage_table(pairs.select("pair", ends.alias("end")).select("pair", "end.side", "end.vid", F.lit(0).alias("depth")), "seen")]
+    zero, one = F.lit(0), F.lit(1).cast("long")
+    same = F.coalesce(F.col("s") == F.col("t"), F.lit(False))
+    state = pairs.select("pair", "s", "t", one.alias("ns"), F.lit(sided - 1).cast("long").alias("nt"), zero.alias("ds"), zero.alias("dt"), F.when(same, 0).alias("distance"), (F.col("s") != F.col("t")).alias("open"))
+    state, rounds = stage_table(state, "state"), 0
+    s_turn = (F.col("ns") < F.col("nt")) | F.lit(sided == 1)
+    while not state.filter("open").isEmpty():
         if max_rounds is not None and rounds >= max_rounds:
             raise RuntimeError(f"pairs are open after {max_rounds} rounds")
         rounds += 1
-        s_turn = (F.col("ns") < F.col("nt")) | F.lit(sided == 1)
-        turn = counts.join(open_, ["s", "t"], "left_semi").select("s", "t", F.when(s_turn, 0).otherwise(1).alias("side"), F.when(s_turn, F.col("ds")).otherwise(F.col("dt")).alias("depth"))
+        turn = state.filter("open").select("pair", F.when(s_turn, 0).otherwise(1).alias("side"), F.when(s_turn, F.col("ds")).otherwise(F.col("dt")).alias("depth"))
         whole = _all(seen)
-        tails = whole.join(turn, ["s", "t", "side", "depth"])
-        heads = arcs.join(tails.withColumnRenamed("vid", "src"), "src").select("s", "t", "side", F.col("dst").alias("vid"), (F.col("depth") + 1).alias("depth")).distinct()
-        new = stage_table(heads.join(whole.select(*key), key, "left_anti"), "new")
-        if sided == 2:
-            other = whole.select("s", "t", (1 - F.col("side")).alias("side"), "vid", F.col("depth").alias("far"))
-            met = new.join(other, key).groupBy("s", "t").agg(F.min(F.col("depth") + F.col("far")).cast("int").alias("distance"))
-        else:
-            met = new.filter("vid = t").select("s", "t", "depth").withColumnRenamed("depth", "distance")
-        met = stage_table(met, "done")
-        done.append(met)
-        seen.append(new)
-        grew = new.groupBy("s", "t").agg(F.count(F.when(F.col("side") == 0, 1)).alias("ms"), F.count(F.when(F.col("side") == 1, 1)).alias("mt"))
-        more = stage_table(grew, "grew")
+        tails = whole.join(turn, ["pair", "side", "depth"]).withColumnRenamed("vid", "src")
+        heads = arcs.join(tails, "src").select("pair", "side", F.col("dst").alias("vid"), (F.col("depth") + 1).alias("depth")).distinct()
+        held = whole.select("pair", "vid", F.col("side").alias("of"), F.col("depth").alias("at"))
+        own, far = F.col("of") == F.col("side"), F.min(F.when(F.col("of") != F.col("side"), F.col("at")))
+        met = heads.join(held, ["pair", "vid"], "left").groupBy("pair", "vid", "side", "depth").agg(F.max(own).alias("known"), far.alias("far"))
+        new = stage_table(met.filter("known is null or not known").select("pair", "side", "vid", "depth", "far"), "new")
+        seen.append(new.drop("far"))
+        grown = new.groupBy("pair").agg(F.count(one).alias("n"), F.min(F.col("depth") + F.col("far")).alias("met"))
+        n = F.coalesce("n", F.lit(0))
+        step = (n > 0).cast("int")
+        after = state.join(grown, "pair", "left").select(
+            "pair", "s", "t",
+            F.when(s_turn, F.col("ns") + n).otherwise(F.col("ns")).alias("ns"), F.when(s_turn, F.col("nt")).otherwise(F.col("nt") + n).alias("nt"),
+            F.when(s_turn, F.col("ds") + step).otherwise(F.col("ds")).alias("ds"), F.when(s_turn, F.col("dt")).otherwise(F.col("dt") + step).alias("dt"),
+            F.coalesce("distance", "met").alias("distance"), (F.coalesce("open", F.lit(False)) & (n > 0) & F.col("met").isNull()).alias("open"),
+        )
+        state, before = stage_table(after, "state"), state
+        drop_staged(before)
         if len(seen) > 12:
             folded = stage_table(_all(seen), "seen")
             for old in seen:
                 drop_staged(old)
             seen = [folded]
-        held = counts.join(more, ["s", "t"], "left").na.fill(0, ["ms", "mt"])
-        counts, before = stage_table(held.select("s", "t", (F.col("ns") + F.col("ms")).alias("ns"), (F.col("nt") + F.col("mt")).alias("nt"), (F.col("ds") + (F.col("ms") > 0).cast("int")).alias("ds"), (F.col("dt") + (F.col("mt") > 0).cast("int")).alias("dt")), "counts"), counts
-        drop_staged(before)
-        still = open_.join(more.select("s", "t"), ["s", "t"], "left_semi").join(met, ["s", "t"], "left_anti")
-        open_, before = stage_table(still, "open"), open_
-        drop_staged(before)
-    return pairs.join(_all(done), ["s", "t"], "left").join(counts, ["s", "t"]).select("s", "t", "distance", F.col("ns").alias("visited_s"), F.col("nt").alias("visited_t"))
-
-
-def _all(parts: list[DataFrame]) -> DataFrame:
-    out = parts[0]
-    for more in parts[1:]:
-        out = out.union(more)
-    return out
+    for old in [*seen, arcs, pairs]:
+        drop_staged(old)
+    return state.select("s", "t", "distance", F.col("ns").alias("visited_s"), F.col("nt").alias("visited_t"))

@@ -346,6 +346,7 @@ def _distance_sql(n: int) -> str:
 
 
 _add("st_distance_pairs", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf)).select("s", "t", "distance"), _distance_sql(6))
+_add("st_distance_pairs_distributed", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf), small=0).select("s", "t", "distance"), _distance_sql(6))
 _add("st_one_sided_pairs", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf), sided=1).select("s", "t", "distance"), _distance_sql(6))
 
 
@@ -372,6 +373,7 @@ def _meet_sql(arcs: str, pairs: str) -> str:
 
 _COP_PAIRS = f"WITH v AS (SELECT DISTINCT o_custkey * 16 + 1 AS vid FROM orders) {_PAIRS.format(n=6)}"
 _add("st_visited_counts", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf)).select("s", "t", "visited_s", "visited_t"), f"SELECT s, t, visited_s, visited_t FROM ({_meet_sql(_arcs_cte('cop'), _COP_PAIRS)})")
+_add("st_visited_counts_distributed", lambda spark, sf: stconn.st_connect_many(view_graph(spark, sf, "cop"), _pairs(spark, sf), small=0).select("s", "t", "visited_s", "visited_t"), f"SELECT s, t, visited_s, visited_t FROM ({_meet_sql(_arcs_cte('cop'), _COP_PAIRS)})")
 
 #: Pairs on the chain of orders one of which is over 64 apart.
 _LONG = "SELECT CAST({a} AS BIGINT) * 16 + 2 AS s, CAST({a} + {d} AS BIGINT) * 16 + 2 AS t"

@@ -167,3 +167,23 @@ def test_measures(spark):
     skew = metrics.partition_skew(spark.createDataFrame([(1,), (1,), (2,)], "k long"), "k").first()
     assert skew["largest"] == 2 and metrics.round_log(spark, [{"round": 1, "changed": 3}]).count() == 1
     assert {r["decision"]: r["choice"] for r in planner.explain(spark, 20, True, 5, [1, 9, 3]).collect()} == {"filter": "isin", "frontier": "broadcast", "components": "overrun"}
+
+
+@pytest.mark.parametrize("sided", [1, 2])
+def test_pairs_by_broadcast_equal_those_by_rounds(spark, sided):
+    rng = random.Random(7)
+    edges = {(rng.randrange(60), rng.randrange(60)) for _ in range(75)}
+    g = undirected(spark, sorted((a, b) for a, b in edges if a != b))
+    ends = [(rng.randrange(64), rng.randrange(64)) for _ in range(25)]
+    pairs = spark.createDataFrame([*ends, *ends[:3], (5, 5), (100, 100), (None, 4), (4, None), (100, 3), (3, 101)], "s long, t long")
+    held, rounds = (sorted(map(tuple, stconn.st_connect_many(g, pairs, sided=sided, small=n).collect()), key=str) for n in (stconn.SMALL_ARCS, 0))
+    assert held == rounds and len(held) == pairs.distinct().count()
+    near = {v: [] for v in range(64)}
+    for a, b in edges:
+        if a != b:
+            near[a].append(b)
+            near[b].append(a)
+    for s, t, distance, *visited in held:
+        if s is not None and t is not None and max(s, t) < 64 and sided == 2:
+            want = stconn.st_local(near, s, t)
+            assert (distance, *visited) == (want.distance, want.visited_s, want.visited_t)
