@@ -2,7 +2,8 @@
 
 What a round changes is written as a delta of its own, so a round costs as much as its frontier and what that
 frontier reaches; the labels of a vertex only ever fall, so its state is the least of its rows. Every few rounds
-the deltas are folded into one table.
+the deltas are folded into one table. While the labelled vertices are few (counted) they are broadcast, so that a
+round is one shuffle and one write; beyond that a round's offers are written first, to ask only for their vertices.
 """
 
 from __future__ import annotations
@@ -31,10 +32,10 @@ def start_state(vertices: DataFrame, roots: DataFrame, rank: DataFrame | None =
 
 
 class _Labels:
-    """The labelled vertices as a folded table and the deltas since."""
+    """The labelled vertices as a folded table and the deltas since; size counts the rows of all."""
 
     def __init__(self, first: DataFrame):
-        self.parts = [first]
+        self.parts, self.size = [first], first.count()
 
     def rows(self) -> DataFrame:
         out = self.parts[0]
@@ -43,14 +44,22 @@ class _Labels:
         return out
 
     def least(self) -> DataFrame:
+        if len(self.parts) == 1:
+            return self.parts[0]
         return self.rows().groupBy("vid").agg(F.min(_mark()).alias("m")).select("vid", "m.p", "m.label")
 
     def of(self, asked: DataFrame) -> DataFrame:
         """vid and the mark of the vertices asked for; where those are few they are broadcast, not the state."""
         return self.rows().join(asked.select("vid"), "vid", "left_semi").groupBy("vid").agg(F.min(_mark()).alias("old"))
 
-    def add(self, delta: DataFrame) -> None:
+    def met(self, got: DataFrame) -> DataFrame:
+        """got(vid, m) and the mark of each vertex so far, null where it has none; got must be staged for many labels."""
+        few = self.size <= SMALL
+        return got.join(F.broadcast(self.least().select("vid", _mark().alias("old"))) if few else self.of(got), "vid", "left")
+
+    def add(self, delta: DataFrame, n: int) -> None:
         self.parts.append(delta)
+        self.size += n
         if len(self.parts) > FOLD:
             self.fold()
 
@@ -60,7 +69,7 @@ class _Labels:
             whole = stage_table(self.least(), "state")
             for old in self.parts[:-1]:
                 drop_staged(old)
-            self.parts = [whole]
+            self.parts, self.size = [whole], whole.count()
         return self.parts[0]
 
 
@@ -77,19 +86,23 @@ def flood(arcs: DataFrame, state: DataFrame, *, overrun: bool, max_rounds: int |
         rounds += 1
         sent = frontier.select(F.col("vid").alias("src"), _mark())
         got = arcs.join(sent, "src").groupBy(F.col("dst").alias("vid")).agg(F.min("m").alias("m"))
-        got = stage_table(got, "got")
-        known = got.join(labels.of(got), "vid", "left")
+        staged = labels.size > SMALL
+        if staged:
+            got = stage_table(got, "got")
+        known = labels.met(got)
         wins = F.col("old").isNull() | (F.lit(overrun) & (F.col("m") < F.col("old")))
         delta = stage_table(known.filter(wins).select("vid", "m.p", "m.label"), "state")
-        drop_staged(got)
+        if staged:
+            drop_staged(got)
         changed = delta.count()
-        labels.add(delta)
+        labels.add(delta, changed)
         frontier = delta
         if overrun and shortcut_every and rounds % shortcut_every == 0:
             lower = stage_table(_shortcut(labels.fold()), "state")
             frontier = stage_table(delta.union(lower).groupBy("vid").agg(F.min(_mark()).alias("m")).select("vid", "m.p", "m.label"), "frontier")
-            changed = frontier.count() if not lower.isEmpty() else changed
-            labels.add(lower)
+            fell = lower.count()
+            changed = frontier.count() if fell else changed
+            labels.add(lower, fell)
         if log is not None:
             log.append({"round": rounds, "changed": changed})
         if not changed:
